@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, huffman, media, packing, sharding, treebpe
+from . import chat, huffman, jaccard, media, neighbours, packing, sharding, suffixes, toxicity, treebpe
 from .words import vocabulary_path
 
 SHARDS = 24
@@ -19,10 +19,20 @@ def op1_huffman_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return huffman.round_trip(_documents(spark, sf_dir), vocabulary_path())
 
 
+def op2_ordinal_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _documents(spark, sf_dir)
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    return toxicity.rated(docs, labels).select("doc_id", "expected_severity", "grade", "rejected")
+
+
 def op3_wav_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.digests(media.store(_documents(spark, sf_dir)))
 
 
+def op4_suffix_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.digests(_documents(spark, sf_dir))
+
+
 def op5_hash_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = sharding.assign(_documents(spark, sf_dir), sharding.base_tree(SHARDS))
     return rows.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
@@ -32,10 +42,19 @@ def op6_concat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_documents(spark, sf_dir), vocabulary_path())
 
 
+def op7_cross_polytope(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = spark.read.parquet(f"{sf_dir}/embeddings.parquet")
+    return neighbours.search(rows, rows.where("vec_id % 50 = 0"))
+
+
 def op8_tree_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return treebpe.encode_digests(_documents(spark, sf_dir), vocabulary_path())
 
 
+def op9_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.join(_documents(spark, sf_dir))
+
+
 def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text")
     said = "</s>[INST] ok [/INST]"
@@ -65,7 +84,7 @@ FROM sized GROUP BY conv_id
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_huffman_ids, op3_wav_fingerprints, op5_hash_tree, op6_concat_cut, op8_tree_bpe, op10_chat_format)}
+    return {f.__name__: f for f in (op1_huffman_ids, op2_ordinal_toxicity, op3_wav_fingerprints, op4_suffix_runs, op5_hash_tree, op6_concat_cut, op7_cross_polytope, op8_tree_bpe, op9_parity_join, op10_chat_format)}
 
 
 def oracle_sql() -> dict[str, str]:
