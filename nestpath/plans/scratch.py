@@ -34,6 +34,7 @@ def materialize(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
     spark = df.sparkSession
     path = fresh_path(spark, label)
     df.write.option("compression", codec).parquet(path)
+    spark._jvm.System.gc()  # shuffles that only this write has read can go now
     return spark.read.schema(df.schema).parquet(path)
 
 
