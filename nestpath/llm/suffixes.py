@@ -336,7 +336,7 @@ def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def united(found) -> list[tuple[int, int]]:
     """Maximal runs of overlapping or touching ranges."""
     out: list[list[int]] = []
-    for a, b in sorted((s["start"], s["stop"]) for s in found or ()):
+    for a, b in sorted((s["start"], s["stop"]) for s in (() if found is None else found)):
         if out and a <= out[-1][1]:
             out[-1][1] = max(out[-1][1], b)
         else:
