@@ -35,7 +35,14 @@ def materialize(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
     path = fresh_path(spark, label)
     df.write.option("compression", codec).parquet(path)
     spark._jvm.System.gc()  # shuffles that only this write has read can go now
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def release(table: DataFrame) -> None:
+    """Delete a table of materialize() that no later frame reads."""
+    drop(table.sparkSession, table.scratch_path)
 
 
 def drop(spark: SparkSession, path: str) -> None:
