@@ -24,13 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestpath.plans.scratch import materialize, ship_package
+from nestpath.plans.scratch import materialize, release, ship_package
 
 from .jaccard import _tables, mix
 
 LENGTH, GRAM = 200, 16
-BLOCK_BYTES = 1 << 22
-PART_ENTRIES, HOT_KINDS = 40_000, 40_000
+BLOCK_BYTES = 1 << 20
+PART_ENTRIES, HOT_KINDS = 20_000, 200_000
 
 
 def _words(raw: np.ndarray) -> np.ndarray:
@@ -274,7 +274,7 @@ def _examined(rows: DataFrame, kinds: DataFrame, length: int) -> DataFrame:
                         entry = raw[x["a"] : x["hi"] + length], raw[x["lo"] : x["a"]], x["g"], x["c"]
                         held.setdefault(x["g"] % parts, []).append(entry)
                         size += 400
-                if size > 64 << 20:
+                if size > 24 << 20:
                     yield flush()
                     held, size = {}, 0
         if held:
@@ -314,14 +314,16 @@ def spans(rows: DataFrame, length: int = LENGTH) -> DataFrame:
     """
     found = materialize(anchor_table(rows, length), "anchors")
     repeated = found.groupBy("g").agg(F.count("*").alias("n")).where("n > 1").select("g")
-    found = materialize(found.join(repeated, "g", "left_semi"), "repeated-anchors")
+    every, found = found, materialize(found.join(repeated, "g", "left_semi"), "repeated-anchors")
+    release(every)
     kinds = found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("doc", "a", "lo", "hi")).alias("rep"))
     ks = kinds.groupBy("g").agg(F.count("*").alias("k"))
     kinds = materialize(kinds.join(ks, "g"), "anchor-kinds")
     same = found.join(kinds.where("n > 1").select("g", "c"), ["g", "c"], "left_semi").select("doc", F.col("lo").alias("start"), (F.col("hi") + length).alias("stop"))
     lone = kinds.where("n = 1 and k > 1").select("g", "c", "rep.doc", "rep.a")
     some = _examined(rows, kinds, length).join(lone, ["g", "c"]).select("doc", (F.col("a") - F.col("far")).alias("start"), (F.col("a") - F.col("near") + length).alias("stop"))
-    return same.unionAll(some).groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    # Written, so that the exchanges of the sort are gone before texts are exchanged again.
+    return materialize(same.unionAll(some).groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
 
 
 def _key(id_col: str, text_col: str):
