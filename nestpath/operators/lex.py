@@ -55,7 +55,7 @@ def leaf_tags(text: str, tags: frozenset[str]) -> str:
     """Tags of the set open and close at once; their end tags go."""
     either = "|".join(map(re.escape, sorted(tags)))
     text = re.sub(rf"</(?:{either})\s*>", "", clean(text))
-    return close_all(re.sub(rf"<({either})\b([^<>]*?)/?>", r"<\1\2/>", text))
+    return close_all(re.sub(rf"<({either})\b([^<>]*?)/?>", r"<\1\2></\1>", text))
 
 
 def close_all(text: str) -> str:
@@ -75,7 +75,7 @@ def pop_to_match(text: str, void: frozenset[str]) -> str:
     out, stack = [], []
     for slash, name, attrs, own, after in TAG.findall(clean(text)):
         if name in void:
-            out.append(f"<{name}{attrs}/>{after}" if not slash else after)
+            out.append(f"<{name}{attrs}></{name}>{after}" if not slash else after)
         elif not slash:
             out.append(f"<{name}{attrs}{own}>{after}")
             if not own:
