@@ -25,13 +25,12 @@ from .paths import Plan, decompose, parse
 SHIFT = 20  # bits of a position that number the tokens of a chunk
 MAPS = "array<struct<q_in: int, need: array<int>, q_out: int, left: array<int>, chain: array<int>>>"
 OUTS = "array<struct<epoch: int, mask: string, sub: int, pos: long, taken: int, anc: array<long>, value: string>>"
-SEGMENTS = f"doc_id long, chunk_no long, seg int, first int, last int, starts int, maps {MAPS}, left_at array<long>, outs {OUTS}, moves long, switches int, most int, redone boolean"
+SEGMENTS = f"doc_id long, chunk_no long, seg int, first int, last int, starts int, maps {MAPS}, left_at array<long>, taken int, open_tags array<string>, outs {OUTS}, moves long, switches int, most int, redone boolean"
 _INTS = pa.list_(pa.int32())
 _MAPS = pa.list_(pa.struct([("q_in", pa.int32()), ("need", _INTS), ("q_out", pa.int32()), ("left", _INTS), ("chain", _INTS)]))
 _OUTS = pa.list_(pa.struct([("epoch", pa.int32()), ("mask", pa.string()), ("sub", pa.int32()), ("pos", pa.int64()), ("taken", pa.int32()), ("anc", pa.list_(pa.int64())), ("value", pa.string())]))
-_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), _MAPS, pa.list_(pa.int64()), _OUTS, pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
-_NAMES = ["doc_id", "chunk_no", "seg", "first", "last", "starts", "maps", "left_at", "outs", "moves", "switches", "most", "redone"]
-ROUNDS = 8
+_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), _MAPS, pa.list_(pa.int64()), pa.int32(), pa.list_(pa.string()), _OUTS, pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
+_NAMES = ["doc_id", "chunk_no", "seg", "first", "last", "starts", "maps", "left_at", "taken", "open_tags", "outs", "moves", "switches", "most", "redone"]
 
 
 def segment_row(doc: int, chunk: int, n: int, s: Segment, count_only: bool, redone: bool = False) -> list:
@@ -40,7 +39,7 @@ def segment_row(doc: int, chunk: int, n: int, s: Segment, count_only: bool, redo
         outs = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "pos": k, "taken": 0, "anc": (), "value": None} for (e, m, sub), k in Counter((o[0], o[1], o[2]) for o in s.outs).items()]
     else:
         outs = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "pos": p, "taken": t, "anc": a, "value": v} for e, m, sub, p, t, a, v in s.outs]
-    return [doc, chunk, n, s.first, s.last, s.starts, maps, s.left_at, outs, s.moves, s.switches, s.most, redone]
+    return [doc, chunk, n, s.first, s.last, s.starts, maps, s.left_at, s.taken, s.open_tags, outs, s.moves, s.switches, s.most, redone]
 
 
 def _batch(rows: list[list]) -> pa.RecordBatch:
@@ -111,14 +110,18 @@ class PathEngine:
 
         return chunks.select("doc_id", "chunk_no", "text").mapInArrow(work, SEGMENTS)
 
-    @staticmethod
-    def folded(segments: DataFrame) -> DataFrame:
-        """The join phase: mappings of a document linked in order from the start; stops at the first misfit.
+    def folded(self, segments: DataFrame) -> DataFrame:
+        """The join phase: mappings of a document linked in order from the start.
+
+        Where none fits, the segment has failed; the tags that it closed and left open still give the state and
+        stack behind it, so that all failures of a document are found at once.
 
         (doc_id, chunk_no, seg, ok, chain, open_at, state, stack): the path that is real, the places of open tags
         before the segment, and the state and stack in which it begins.
         """
 
+        dfa = self.dfa
+
         def work(table):
             rows = table.sort_by([("chunk_no", "ascending"), ("seg", "ascending")]).to_pylist()
             q, stack, where, out = START, [], [], []
@@ -126,48 +129,52 @@ class PathEngine:
                 fit = next((m for m in r["maps"] if m["q_in"] == q and len(m["need"]) <= len(stack) and m["need"] == stack[::-1][: len(m["need"])]), None)
                 out.append((r["doc_id"], r["chunk_no"], r["seg"], fit is not None, fit["chain"] if fit else [], list(where), q, list(stack)))
                 if fit is None:
-                    break
+                    keep = len(stack) - r["taken"]
+                    if keep < 0:
+                        raise ValueError(f"document {r['doc_id']} closes more than it opens")
+                    q, stack, where = stack[keep] if r["taken"] else q, stack[:keep], where[:keep] + list(r["left_at"])
+                    for name in r["open_tags"]:
+                        stack.append(q)
+                        q = dfa.move(q, name)
+                    continue
                 keep = len(stack) - len(fit["need"])
                 q, stack, where = fit["q_out"], stack[:keep] + fit["left"], where[:keep] + list(r["left_at"])
             kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), _INTS, pa.list_(pa.int64()), pa.int32(), _INTS]
             names = ["doc_id", "chunk_no", "seg", "ok", "chain", "open_at", "state", "stack"]
             return pa.table({n: pa.array(c, k) for n, c, k in zip(names, zip(*out, strict=True) if out else [[]] * 8, kinds, strict=True)})
 
-        small = segments.select("doc_id", "chunk_no", "seg", "maps", "left_at")
+        small = segments.select("doc_id", "chunk_no", "seg", "maps", "left_at", "taken", "open_tags")
         return small.groupBy("doc_id").applyInArrow(work, "doc_id long, chunk_no long, seg int, ok boolean, chain array<int>, open_at array<long>, state int, stack array<int>")
 
     def repaired(self, chunks: DataFrame, segments: DataFrame, count_only: bool) -> tuple[DataFrame, DataFrame]:
-        """Segments and fold without misfits: failed segments run again from the state now known, round by round.
+        """Segments and fold without misfits: failed segments run again, alone, from the state and stack now known.
 
-        Each round settles the leftmost failure of every document; documents that still fail after ROUNDS are
-        enumerated.
+        Without ``selective`` a chunk is run again from its first failed segment to its end.
         """
         dfa, table, policy, places, whole = self.dfa, self.table, self.mode.policy, self.places and not count_only, not self.mode.selective
         segments = materialize(segments, "segments")
         fold = materialize(self.folded(segments), "fold")
-        for _ in range(ROUNDS):
-            bad = fold.where("not ok").select("doc_id", "chunk_no", "seg", "state", "stack")
-            if bad.isEmpty():
-                return segments, fold
-            bad = bad.join(segments.select("doc_id", "chunk_no", "seg", "first", "last"), ["doc_id", "chunk_no", "seg"]).join(chunks, ["doc_id", "chunk_no"])
-
-            def redo(batches):
-                for b in batches:
-                    for doc, chunk, seg, first, last, q, stack, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                        tokens = lex.markup(text)
-                        done = run(tokens, chunk << SHIFT, dfa, table, policy, known=(q, stack), places=places, span=(first, len(tokens) if whole else last))
-                        yield _batch([segment_row(doc, chunk, seg, done[0], count_only, True)])
-
-            again = bad.select("doc_id", "chunk_no", "seg", "first", "last", "state", "stack", "text").mapInArrow(redo, SEGMENTS)
-            gone = bad.select("doc_id", "chunk_no", F.col("seg").alias("from_seg"))
-            match = ["doc_id", "chunk_no"]
-            kept = segments.join(gone, match, "left").where(F.col("from_seg").isNull() | (F.col("seg") < F.col("from_seg")) if whole else F.col("from_seg").isNull() | (F.col("seg") != F.col("from_seg"))).drop("from_seg")
-            segments = materialize(kept.unionByName(again), "segments")
-            fold = materialize(self.folded(segments), "fold")
-        late = fold.where("not ok").select("doc_id").distinct()
-        exact = PathEngine(self.queries, None, "enumerate")
-        more = exact.segments(chunks.join(late, "doc_id", "left_semi"), count_only)
-        segments = materialize(segments.join(late, "doc_id", "left_anti").unionByName(more), "segments")
+        bad = fold.where("not ok").select("doc_id", "chunk_no", "seg", "state", "stack")
+        if bad.isEmpty():
+            return segments, fold
+        if whole:
+            bad = bad.groupBy("doc_id", "chunk_no").agg(F.min_by(F.struct("seg", "state", "stack"), "seg").alias("x")).select("doc_id", "chunk_no", "x.*")
+        text = bad.join(segments.select("doc_id", "chunk_no", "seg", "first", "last"), ["doc_id", "chunk_no", "seg"]).join(chunks, ["doc_id", "chunk_no"])
+
+        def redo(batches):
+            for b in batches:
+                for doc, chunk, seg, first, last, q, stack, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                    tokens = lex.markup(text)
+                    done = run(tokens, chunk << SHIFT, dfa, table, policy, known=(q, stack), places=places, span=(first, len(tokens) if whole else last))
+                    yield _batch([segment_row(doc, chunk, seg, done[0], count_only, True)])
+
+        again = text.select("doc_id", "chunk_no", "seg", "first", "last", "state", "stack", "text").mapInArrow(redo, SEGMENTS)
+        gone = bad.select("doc_id", "chunk_no", F.col("seg").alias("from_seg"))
+        if whole:
+            kept = segments.join(gone, ["doc_id", "chunk_no"], "left").where(F.col("from_seg").isNull() | (F.col("seg") < F.col("from_seg"))).drop("from_seg")
+        else:
+            kept = segments.join(gone.withColumnRenamed("from_seg", "seg"), ["doc_id", "chunk_no", "seg"], "left_anti")
+        segments = materialize(kept.unionByName(again), "segments")
         return segments, materialize(self.folded(segments), "fold")
 
     def _known(self, chunks: DataFrame, count_only: bool) -> DataFrame:

@@ -43,6 +43,8 @@ class Segment:
     maps: list[Mapping] = field(default_factory=list)
     outs: list[tuple] = field(default_factory=list)  # (epoch, mask, sub, position, taken levels, open positions, value)
     left_at: tuple[int, ...] = ()
+    taken: int = 0  # end tags that met an empty local stack
+    open_tags: tuple[str, ...] = ()  # start tags left open, whatever the states
     moves: int = 0
     switches: int = 0
     most: int = 0
@@ -93,6 +95,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
             level[q] = level.get(q, 0) | 1 << k
         stack: list[dict[int, int]] = []
         at: list[int] = []
+        names: list[str] = []
         epoch = taken = 0
         after_pop, plain, restart = False, False, None
         outs, moves, most, switches = seg.outs, 0, len(level), 0
@@ -109,6 +112,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                         if not pile:
                             break
                         q = pile.pop()
+                        names.pop()
                         if places:
                             where.pop()
                     else:
@@ -118,6 +122,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                                 outs.append((epoch, mask, s, base + i, taken, (*where, base + i) if places else (), text))
                         if not own:
                             pile.append(q)
+                            names.append(name)
                             q = got
                             if places:
                                 where.append(base + i)
@@ -131,6 +136,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                 moves += len(level)
                 if stack:
                     level = stack.pop()
+                    names.pop()
                     if places:
                         at.pop()
                     i += 1
@@ -182,6 +188,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                     outs.append((epoch, mask, s, base + i, taken, (*at, base + i) if places else (), text))
             if not own:
                 stack.append(level)
+                names.append(name)
                 level = new
                 if places:
                     at.append(base + i)
@@ -193,6 +200,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
             if live >> k & 1:
                 of = lambda lv, k=k: next((q for q, m in lv.items() if m >> k & 1), None)
                 seg.maps.append(Mapping(q_in, need, of(level), tuple(of(lv) for lv in stack), chain))
+        seg.taken, seg.open_tags = taken, tuple(names)
         seg.last, seg.left_at, seg.moves, seg.most, seg.switches = i, tuple(at), moves, most, switches
         segments.append(seg)
         if restart is None:
