@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from nestpath.plans.scratch import ship_package
 
 EXAMPLES, LEXICON, GRADES, REJECT_AT = 4000, 2048, 4, 0.5
-LEAST_CONTEXTS, LEAST_GAIN = 8, 30.0
+LEAST_CONTEXTS, LEAST_GAIN = 5, 20.0
 GRADE_HITS = (2, 5)  # hits from which a toxic example is graded 2 and 3
 WORD = re.compile(r"[^\W\d_]+")
 BEGINNINGS = (3, 4, 5)
