@@ -5,10 +5,14 @@ symmetric difference of their sets. At similarity 0.8 sets of sizes a and b diff
 a quarter of either. A band of sizes cuts its sketches into p parts; two linked documents then agree on at least
 p - a/4 parts, so they must share one of the first a/4 + 1 parts of each, in any order that depends on the part's
 number and bits alone. The order takes parts with many set bits first, which chance agreement hardly ever meets.
-
-Documents that meet in a part are not paired with each other but with the first of them; pairs are verified
-on whole sets, and links make components. Only parts where documents of different components still meet are then
-paired out in full, so groups of copies cost a pair a document while no link between different texts is lost.
+Both bounds also hold for what is left of the sets when any fixed set of shingles is taken out of all of them.
+
+Documents that meet in a part are not paired with each other but with the first of them; pairs whose whole sketches
+lie near enough are verified on whole sets, and links make components. Where documents of different components still meet in a part, their whole
+sketches are compared with each other in blocks and only near ones become pairs. The documents of parts where more
+than CROWD meet, which passages common to unrelated texts bring together, are sketched anew without the shingles
+that more than CROWD components hold, and meet again. So groups of copies cost a pair a document, and no link
+between different texts is lost.
 """
 
 from __future__ import annotations
@@ -18,15 +22,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from nestpath.plans.scratch import materialize, ship_package
+from nestpath.plans.scratch import materialize, release, ship_package
 
 from .components import extend
 
 WORDS, PERCENT = 5, 80
-BAND_RATIO = 2.44
+BAND_RATIO = 1.6
 LEAST_PARTS, PART_BITS = 64, 20
+CROWD, BLOCK = 1 << 14, 1 << 12
 BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, so that it has an inverse modulo 2**64
-BLOCK_BYTES = 1 << 22
+BLOCK_BYTES = 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -114,16 +119,19 @@ def band_top(band: int) -> int:
     return top
 
 
-def part_keys(hashes: np.ndarray, percent: int = PERCENT) -> np.ndarray:
-    """The keys under which a document may meet any document that it is linked with."""
-    a = len(hashes)
+def part_keys(hashes: np.ndarray, size: int | None = None, percent: int = PERCENT) -> np.ndarray:
+    """The keys under which a document may meet any document that it is linked with.
+
+    size: of the whole set, where hashes leave out shingles that are left out of every set.
+    """
+    a = len(hashes) if size is None else size
     if not a:
         return np.zeros(0, np.int64)
     differ = a * (100 - percent) // percent  # parts that a linked document's sketch may miss: the symmetric difference
     keys = []
     for band in sorted({band_of(a), band_of(a * 100 // percent)}):
         top, salt = band_top(band), np.uint64((band + 1) * int(BASE) % (1 << 64))
-        parts = max(LEAST_PARTS, 2 * (top * (100 - percent) // percent + 1))
+        parts = max(LEAST_PARTS, 5 * (top * (100 - percent) // percent + 1) // 4)
         part = (hashes >> np.uint64(32)) % np.uint64(parts)
         bit = (part << np.uint64(PART_BITS)) | (hashes & np.uint64((1 << PART_BITS) - 1))
         bit, times = np.unique(bit, return_counts=True)
@@ -143,7 +151,21 @@ def part_keys(hashes: np.ndarray, percent: int = PERCENT) -> np.ndarray:
     return np.concatenate(keys)
 
 
-SKETCHED = "doc long, n int, keys array<long>, met_keys array<long>, met_docs array<long>, met_ns array<int>"
+def sketch(hashes: np.ndarray) -> bytes:
+    """Parity of the shingles at each bit; a power of two of bits, at least four a shingle and 64."""
+    bits = max(64, 4 << max(0, len(hashes) - 1).bit_length())
+    return np.packbits(np.bincount((hashes & np.uint64(bits - 1)).astype(np.int64), minlength=bits).astype(np.uint8) & 1).tobytes()
+
+
+def hamming(x: bytes, y: bytes) -> int:
+    """Distance of two sketches; the longer is folded onto the length of the shorter, which keeps parities."""
+    if len(x) > len(y):
+        x, y = y, x
+    folded = np.bitwise_xor.reduce(np.frombuffer(y, np.uint64).reshape(-1, len(x) // 8), axis=0)
+    return int(np.bitwise_count(folded ^ np.frombuffer(x, np.uint64)).sum())
+
+
+SKETCHED = "doc long, n int, sketch binary, keys array<long>, met_keys array<long>, met_docs array<long>, met_ns array<int>"
 
 
 def _ragged(values: np.ndarray, owner: np.ndarray, rows: int, kind) -> pa.Array:
@@ -152,6 +174,21 @@ def _ragged(values: np.ndarray, owner: np.ndarray, rows: int, kind) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values, kind))
 
 
+def _meeting_batch(ids: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray]) -> pa.RecordBatch:
+    """SKETCHED rows of documents in order of id: of the documents that share a key only the first sends it on."""
+    keys = [part_keys(s, n) for s, n in zip(sets, sizes.tolist(), strict=True)]
+    owner = np.repeat(np.arange(len(ids)), [len(k) for k in keys])
+    key = np.concatenate([*keys, np.zeros(0, np.int64)])
+    _, first, back = np.unique(key, return_index=True, return_inverse=True)
+    lead = owner[first[back]] if len(key) else owner
+    own, n = lead == owner, len(ids)
+    far, met = ~own, lead[~own]
+    return pa.RecordBatch.from_arrays(
+        [pa.array(ids), pa.array(sizes), pa.array([sketch(x) for x in sets], pa.binary()), _ragged(key[own], owner[own], n, pa.int64()), _ragged(key[far], owner[far], n, pa.int64()), _ragged(ids[met], owner[far], n, pa.int64()), _ragged(sizes[met], owner[far], n, pa.int32())],
+        names=[x.split()[0] for x in SKETCHED.split(", ")],
+    )
+
+
 def sketched(docs: DataFrame) -> DataFrame:
     """SKETCHED rows: keys under which a document is the first of its batch, and for other keys the first that it met."""
 
@@ -160,34 +197,70 @@ def sketched(docs: DataFrame) -> DataFrame:
             for lo in range(0, batch.num_rows, 4096):
                 ids = batch.column(0)[lo : lo + 4096].to_numpy(zero_copy_only=False).astype(np.int64)
                 order = np.argsort(ids, kind="stable")
-                ids = ids[order]
                 texts = batch.column(1)[lo : lo + 4096].to_pylist()
                 sets = shingle_sets([texts[i] for i in order])
-                sizes = np.array([len(s) for s in sets], np.int32)
-                keys = [part_keys(s) for s in sets]
-                owner = np.repeat(np.arange(len(ids)), [len(k) for k in keys])
-                key = np.concatenate([*keys, np.zeros(0, np.int64)])
-                _, first, back = np.unique(key, return_index=True, return_inverse=True)
-                lead = owner[first[back]] if len(key) else owner
-                own = lead == owner
-                far = ~own
-                met = lead[far]
-                n = len(ids)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(ids), pa.array(sizes), _ragged(key[own], owner[own], n, pa.int64()), _ragged(key[far], owner[far], n, pa.int64()), _ragged(ids[met], owner[far], n, pa.int64()), _ragged(sizes[met], owner[far], n, pa.int32())],
-                    names=[x.split()[0] for x in SKETCHED.split(", ")],
-                )
+                yield _meeting_batch(ids[order], np.array([len(x) for x in sets], np.int32), sets)
 
     return docs.select("doc", "text").mapInArrow(run, SKETCHED)
 
 
+def sketched_sets(sets: DataFrame) -> DataFrame:
+    """SKETCHED rows of (doc, n, hs array<long>), a document's remaining shingles."""
+
+    def run(batches):
+        for batch in batches:
+            ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            order = np.argsort(ids, kind="stable")
+            hs = [np.sort(np.array(x, np.int64).view(np.uint64)) for x in batch.column(2).to_pylist()]
+            yield _meeting_batch(ids[order], batch.column(1).to_numpy(zero_copy_only=False).astype(np.int32)[order], [hs[i] for i in order])
+
+    return sets.select("doc", "n", "hs").mapInArrow(run, SKETCHED)
+
+
+def meetings(found: DataFrame) -> DataFrame:
+    """(key, doc, n, lead, lead_n), a row for each document and key that it shares with an earlier one: written."""
+    own = found.select(F.explode("keys").alias("key"), "doc", "n")
+    in_order = Window.partitionBy("key").orderBy("doc").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    own = own.withColumn("first", F.first(F.struct("doc", "n")).over(in_order)).where("first.doc <> doc")
+    own = own.select("key", "doc", "n", F.col("first.doc").alias("lead"), F.col("first.n").alias("lead_n"))
+    met = found.where(F.size("met_keys") > 0).select(F.explode(F.arrays_zip("met_keys", "met_docs", "met_ns")).alias("m"), "doc", "n")
+    met = met.select(F.col("m.met_keys").alias("key"), "doc", "n", F.col("m.met_docs").alias("lead"), F.col("m.met_ns").alias("lead_n"))
+    return materialize(own.unionAll(met), "meetings")
+
+
+def stars(met: DataFrame, known: DataFrame) -> DataFrame:
+    """Pairs of documents with the lead of a key they share, where sketches allow a link."""
+    pairs = met.where((F.col("lead") != F.col("doc")) & fits(F.col("n"), F.col("lead_n")))
+    return materialize(near(pairs.select(F.least("lead", "doc").alias("a"), F.greatest("lead", "doc").alias("b")).distinct(), known), "stars")
+
+
 def fits(a, b):
     """Whether sizes alone allow a link."""
     return (F.least(a, b) * 100).cast("long") >= F.greatest(a, b).cast("long") * PERCENT
 
 
-def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose sets are linked."""
+def near(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
+    """The pairs (a, b) that sizes and sketches allow to be linked."""
+
+    def run(batches):
+        for batch in batches:
+            a, b, na, nb, sa, sb = (c.to_pylist() for c in batch.columns)
+            keep = [(100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for m, n, x, y in zip(na, nb, sa, sb, strict=True)]
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
+
+    of = lambda end: sketches.select(F.col("doc").alias(end), F.col("n").alias(f"n{end}"), F.col("sketch").alias(f"s{end}"))
+    both = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").where(fits(F.col("na"), F.col("nb")))
+    return both.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long")
+
+
+def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose whole shingle sets are linked; only texts of these pairs are hashed again."""
+
+    def hash_sets(batches):
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 1024):
+                found = shingle_sets(batch.column(1)[lo : lo + 1024].to_pylist())
+                yield pa.RecordBatch.from_arrays([batch.column(0)[lo : lo + 1024], pa.array([x.astype("<u8").tobytes() for x in found], pa.binary())], names=["doc", "h"])
 
     def run(batches):
         for batch in batches:
@@ -201,8 +274,14 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 keep.append(100 * both >= PERCENT * (len(x) + len(y) - both) and both > 0)
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
 
+    ends = pairs.select(F.col("a").alias("doc")).unionAll(pairs.select(F.col("b").alias("doc"))).distinct()
+    sets = rows.join(ends, "doc", "left_semi").dropDuplicates(["doc"]).select("doc", "text").mapInArrow(hash_sets, "doc long, h binary")
+    sets = materialize(sets, "shingle-sets")
     of = lambda end: sets.select(F.col("doc").alias(end), F.col("h").alias(f"h{end}"))
-    return pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").select("a", "b", "ha", "hb").mapInArrow(run, "a long, b long")
+    links = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").select("a", "b", "ha", "hb").mapInArrow(run, "a long, b long")
+    links = materialize(links, "links")
+    release(sets)
+    return links
 
 
 def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -214,51 +293,107 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     ship_package(docs.sparkSession)
     whole = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
     rows = whole.where("doc is not null")
-    sketches = materialize(sketched(rows), "sketches")
-    own = sketches.select(F.explode("keys").alias("key"), "doc", "n")
-    in_order = Window.partitionBy("key").orderBy("doc").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    own = own.withColumn("first", F.first(F.struct("doc", "n")).over(in_order)).where("first.doc <> doc")
-    own = own.select("key", "doc", "n", F.col("first.doc").alias("lead"), F.col("first.n").alias("lead_n"))
-    met = sketches.where(F.size("met_keys") > 0).select(F.explode(F.arrays_zip("met_keys", "met_docs", "met_ns")).alias("m"), "doc", "n")
-    met = met.select(F.col("m.met_keys").alias("key"), "doc", "n", F.col("m.met_docs").alias("lead"), F.col("m.met_ns").alias("lead_n"))
-    met = materialize(own.unionAll(met), "meetings")  # a row a document and shared part
-
-    stars = met.where((F.col("lead") != F.col("doc")) & fits(F.col("n"), F.col("lead_n"))).groupBy(F.least("lead", "doc").alias("a"), F.greatest("lead", "doc").alias("b")).agg(F.count("*").alias("shared"))
-    stars = materialize(stars, "stars")
-    met_docs = met.select("doc").unionAll(met.select(F.col("lead").alias("doc"))).distinct()
-    needed = rows.join(met_docs, "doc", "left_semi").dropDuplicates(["doc"])
-
-    def hash_sets(batches):
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 1024):
-                found = shingle_sets(batch.column(1)[lo : lo + 1024].to_pylist())
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo : lo + 1024], pa.array([x.astype("<u8").tobytes() for x in found], pa.binary())], names=["doc", "h"])
-
-    sets = materialize(needed.select("doc", "text").mapInArrow(hash_sets, "doc long, h binary"), "shingle-sets")
-    labels = sets.select("doc", F.col("doc").alias("comp"))
-    # The lead that a document shares most parts with first; then what that left apart; then every pair still apart.
-    best = Window.partitionBy("b").orderBy(F.desc("shared"), "a")
-    ranked = stars.withColumn("at", F.row_number().over(best))
-    labels = extend(labels, materialize(verified(ranked.where("at = 1"), sets), "links"))
-    labels = extend(labels, materialize(verified(apart(ranked.where("at > 1"), labels), sets), "links"))
-    labels = extend(labels, materialize(verified(rest(met, stars, labels), sets), "links"))
+    found = materialize(sketched(rows), "keys")
+    sketches = materialize(found.select("doc", "n", "sketch"), "sketches")
+    met = meetings(found)
+    release(found)
+    known = sketches.dropDuplicates(["doc"])
+    tried = stars(met, known)
+    docs_met = met.select("doc").unionAll(met.select(F.col("lead").alias("doc"))).distinct()
+    labels = materialize(docs_met.select("doc", F.col("doc").alias("comp")), "labels")
+    labels = extend(labels, verified(tried, rows))
+    mixed = mixed_keys(met, labels, known)
+    labels = settle(compared(mixed.where(F.col("m") <= CROWD)), labels, rows)
+    crowded = materialize(mixed.where(F.col("m") > CROWD).select("doc", "n").distinct().join(labels, "doc"), "crowded")
+    if not crowded.isEmpty():
+        found = materialize(sketched_sets(without_common(crowded, rows)), "keys")
+        met = meetings(found)
+        release(found)
+        labels = settle(stars(met, known).join(tried, ["a", "b"], "left_anti"), labels, rows)
+        labels = settle(compared(mixed_keys(met, labels, known)), labels, rows)
     sizes = sketches.select("doc", F.col("n").cast("long").alias("n_shingles"))
     out = sizes.join(labels, "doc", "left").select(F.col("doc").alias("doc_id"), "n_shingles", F.coalesce("comp", "doc").alias("component_id"))
     nameless = sketched(whole.where("doc is null").withColumn("doc", F.lit(0).cast("long")))
     return out.unionAll(nameless.select(F.lit(None).cast("long"), F.col("n").cast("long"), F.lit(None).cast("long")))
 
 
-def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+def settle(pairs: DataFrame, labels: DataFrame, rows: DataFrame) -> DataFrame:
+    """labels after the links among pairs: the nearest pair of a document and a component first, then those still apart."""
+    pairs = materialize(pairs.withColumn("h", F.lit(0)) if "h" not in pairs.columns else pairs, "pairs")
     of = lambda end: labels.select(F.col("doc").alias(end), F.col("comp").alias(f"c{end}"))
-    return pairs.join(of("a"), "a").join(of("b"), "b").where("ca <> cb").select("a", "b")
+    apart = pairs.join(of("a"), "a").join(of("b"), "b").where("ca <> cb")
+    first = materialize(apart.groupBy("b", "ca").agg(F.min_by("a", F.struct("h", "a")).alias("a")).select("a", "b"), "nearest")
+    if first.isEmpty():
+        return labels
+    labels = extend(labels, verified(first, rows))
+    left = materialize(pairs.select("a", "b").join(first, ["a", "b"], "left_anti").join(of("a"), "a").join(of("b"), "b").where("ca <> cb").select("a", "b"), "apart")
+    return labels if left.isEmpty() else extend(labels, verified(left, rows))
 
 
-def rest(met: DataFrame, tried: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs not yet tried that share a part and whose components differ."""
-    members = met.select("key", "doc", "n").unionAll(met.select("key", F.col("lead").alias("doc"), F.col("lead_n").alias("n"))).distinct()
+def mixed_keys(met: DataFrame, labels: DataFrame, known: DataFrame) -> DataFrame:
+    """(lead, m, doc, n, comp, sketch): documents of keys at which components still meet, by the first document there.
+
+    Keys with one lead mostly bring the same documents together, so they are compared as one group, once.
+    """
+    members = met.select("key", "doc").unionAll(met.select("key", F.col("lead").alias("doc"))).distinct()
     members = members.join(labels, "doc")
-    mixed = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m")).where("lo <> hi and m > 2").select("key")
-    members = materialize(members.join(mixed, "key", "left_semi"), "mixed-parts")
-    x, y = (members.select("key", F.col("doc").alias(d), F.col("n").alias(f"n{d}"), F.col("comp").alias(f"c{d}")) for d in "ab")
-    pairs = x.join(y, "key").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & fits(F.col("na"), F.col("nb"))).select("a", "b").distinct()
-    return pairs.join(tried.select("a", "b"), ["a", "b"], "left_anti")
+    mixed = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m"), F.min("doc").alias("lead")).where("lo <> hi and m > 2").select("key", "lead")
+    members = materialize(members.join(mixed, "key").select("lead", "doc", "comp").distinct(), "mixed-members")
+    sizes = members.groupBy("lead").agg(F.count("*").alias("m"))
+    return materialize(members.join(sizes, "lead").join(known, "doc").select("lead", "m", "doc", "n", "comp", "sketch"), "mixed-keys")
+
+
+def _near_in_block(table):
+    """Pairs (a, b, h) of one block whose components differ and whose sketches allow a link."""
+    doc, n, comp, block = (table.column(c).to_numpy().astype(np.int64) for c in ("doc", "n", "comp", "block"))
+    raw = table.column("sketch").to_pylist()
+    words = min(len(x) for x in raw) // 8
+    bits = np.stack([np.bitwise_xor.reduce(np.frombuffer(x, np.uint64).reshape(-1, words), axis=0) for x in raw])
+    cross, out = bool((block != block[0]).any()), []
+    step = max(1, (1 << 21) // (len(doc) * words))
+    for lo in range(0, len(doc), step):
+        part = slice(lo, lo + step)
+        ok = (comp[part, None] != comp) & (doc[part, None] < doc)
+        if cross:
+            ok &= block[part, None] != block
+        i, j = np.nonzero(ok)
+        for at in range(0, len(i), 1 << 20):
+            x, y = i[at : at + (1 << 20)] + lo, j[at : at + (1 << 20)]
+            h = np.zeros(len(x), np.int64)
+            for w in range(words):
+                h += np.bitwise_count(bits[x, w] ^ bits[y, w])
+            fit = 100 * np.minimum(n[x], n[y]) >= PERCENT * np.maximum(n[x], n[y])
+            keep = fit & ((100 + PERCENT) * h <= (100 - PERCENT) * (n[x] + n[y]))
+            out.append((doc[x[keep]], doc[y[keep]], h[keep]))
+    a, b, h = (np.concatenate([o[k] for o in out] or [np.zeros(0, np.int64)]) for k in range(3))
+    return pa.table({"a": a, "b": b, "h": h.astype(np.int32)})
+
+
+def compared(members: DataFrame) -> DataFrame:
+    """Pairs of documents that meet, from different components and with near sketches, lead by lead in blocks."""
+    blocks = (F.col("m") / BLOCK).cast("int") + 1
+    rows = members.withColumn("block", F.pmod(F.xxhash64("doc"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    rows = rows.select("doc", "n", "comp", "sketch", "block", "lead", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+    return rows.groupBy("lead", "i", "j").applyInArrow(_near_in_block, "a long, b long, h int").groupBy("a", "b").agg(F.min("h").alias("h"))
+
+
+def without_common(crowded: DataFrame, rows: DataFrame) -> DataFrame:
+    """(doc, n, hs) of crowded documents (doc, n, comp) without the shingles that more than CROWD components hold."""
+
+    def run(batches):
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 512):
+                part = batch.slice(lo, 512)
+                sets = shingle_sets(part.column(3).to_pylist())
+                at = np.repeat(np.arange(part.num_rows), [len(x) for x in sets])
+                hashes = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([*(part.column(c).take(pa.array(at)) for c in (0, 1, 2)), pa.array(hashes)], names=["doc", "n", "comp", "h"])
+
+    texts = rows.dropDuplicates(["doc"]).join(crowded, "doc").select("doc", "n", "comp", "text")
+    each = materialize(texts.mapInArrow(run, "doc long, n int, comp long, h long"), "crowded-shingles")
+    common = each.select("h", "comp").distinct().groupBy("h").agg(F.count("*").alias("m")).where(F.col("m") > CROWD).select("h")
+    left = each.join(common, "h", "left_anti").groupBy("doc").agg(F.collect_list("h").alias("hs"))
+    sets = crowded.select("doc", "n").join(left, "doc", "left").select("doc", "n", F.coalesce("hs", F.array().cast("array<long>")).alias("hs"))
+    sets = materialize(sets, "uncommon-sets")
+    release(each)
+    return sets
