@@ -17,9 +17,9 @@ import numpy as np
 #: Fixed values of the vocabulary's own splitting rule: contractions, letter runs, single digits, other runs.
 CONTRACTIONS = "'s|'t|'re|'ve|'m|'ll|'d"
 PLAIN_LIMIT = 0x250
-WORDS_KEPT = 700_000
+WORDS_KEPT = 300_000
 LONG_WORD = 512
-BLOCK_CHARS = 2_000_000
+BLOCK_CHARS = 1_000_000
 
 
 def _class_of(prefix: str) -> str:
@@ -29,7 +29,7 @@ def _class_of(prefix: str) -> str:
 _SPACE = "\t\n\x0b\x0c\r \x85\xa0"
 _LETTERS, _NUMBERS = _class_of("L"), _class_of("N")
 # Lower-casing has happened before; the dotted capital I leaves U+0307, which no class below but "other" holds.
-SPLIT = re.compile(f"{CONTRACTIONS}|[{_LETTERS}]+|[{_NUMBERS}]|[^{_SPACE}{_LETTERS}{_NUMBERS}]+", re.IGNORECASE)
+SPLIT = re.compile(f"{CONTRACTIONS}|[{_LETTERS}]+|[{_NUMBERS}]|[^{_SPACE}{_LETTERS}{_NUMBERS}]+")
 ODD = re.compile(f"[^\x00-{chr(PLAIN_LIMIT - 1)}]|<\\|")
 
 
