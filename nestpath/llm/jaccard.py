@@ -152,8 +152,8 @@ def part_keys(hashes: np.ndarray, size: int | None = None, percent: int = PERCEN
 
 
 def sketch(hashes: np.ndarray) -> bytes:
-    """Parity of the shingles at each bit; a power of two of bits, at least four a shingle and 64."""
-    bits = max(64, 4 << max(0, len(hashes) - 1).bit_length())
+    """Parity of the shingles at each bit; a power of two of bits, at least eight a shingle and 64."""
+    bits = max(64, 8 << max(0, len(hashes) - 1).bit_length())
     return np.packbits(np.bincount((hashes & np.uint64(bits - 1)).astype(np.int64), minlength=bits).astype(np.uint8) & 1).tobytes()
 
 
