@@ -23,7 +23,8 @@ BLOCK_CHARS = 1_000_000
 
 
 def _class_of(prefix: str) -> str:
-    return "".join(re.escape(chr(c)) for c in range(PLAIN_LIMIT) if unicodedata.category(chr(c)).startswith(prefix))
+    reached = sorted({x for c in range(PLAIN_LIMIT) for x in chr(c) + chr(c).lower()})  # some lower forms lie beyond the limit
+    return "".join(re.escape(x) for x in reached if unicodedata.category(x).startswith(prefix))
 
 
 _SPACE = "\t\n\x0b\x0c\r \x85\xa0"
