@@ -54,9 +54,9 @@ def _joins() -> dict:
             "SELECT n_name, x.top FROM nation, LATERAL (SELECT max(c_acctbal) AS top FROM customer WHERE c_nationkey = n_nationkey) x",
         ),
     }
-    last_error = F.last(F.when(col("event_type") == "error", col("event_id")), ignorenulls=True).over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1))
+    last_error = lambda: F.last(F.when(col("event_type") == "error", col("event_id")), ignorenulls=True).over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1))
     out["join_asof"] = (
-        _frame(lambda t: t("events").withColumn("last_error", last_error).where(col("event_type") == "purchase").select("event_id", "last_error")),
+        _frame(lambda t: t("events").withColumn("last_error", last_error()).where(col("event_type") == "purchase").select("event_id", "last_error")),
         "SELECT event_id, last_error FROM (SELECT *, last_value(CASE WHEN event_type = 'error' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_error FROM events) WHERE event_type = 'purchase'",
     )
     return out
