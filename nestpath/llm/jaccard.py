@@ -30,6 +30,7 @@ WORDS, PERCENT = 5, 80
 BAND_RATIO = 1.6
 LEAST_PARTS, PART_BITS = 64, 20
 CROWD, BLOCK = 1 << 14, 1 << 12
+NEAREST_ROUNDS = 1
 BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, so that it has an inverse modulo 2**64
 BLOCK_BYTES = 1 << 20
 _SPACE = np.zeros(256, bool)
@@ -165,7 +166,13 @@ def hamming(x: bytes, y: bytes) -> int:
     return int(np.bitwise_count(folded ^ np.frombuffer(x, np.uint64)).sum())
 
 
-SKETCHED = "doc long, n int, sketch binary, keys array<long>, met_keys array<long>, met_docs array<long>, met_ns array<int>"
+def digest(hashes: np.ndarray) -> bytes:
+    """128 bits that tell two different shingle sets apart as surely as 64-bit hashes tell shingles."""
+    sums = [mix(hashes ^ np.uint64(k)).sum(dtype=np.uint64) for k in (0x2545F4914F6CDD1D, 0x9E6C63D0876A9A47)]
+    return np.array(sums, "<u8").tobytes()
+
+
+SKETCHED = "doc long, n int, sketch binary, digest binary, keys array<long>, met_keys array<long>, met_docs array<long>, met_ns array<int>"
 
 
 def _ragged(values: np.ndarray, owner: np.ndarray, rows: int, kind) -> pa.Array:
@@ -184,7 +191,7 @@ def _meeting_batch(ids: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray]) -
     own, n = lead == owner, len(ids)
     far, met = ~own, lead[~own]
     return pa.RecordBatch.from_arrays(
-        [pa.array(ids), pa.array(sizes), pa.array([sketch(x) for x in sets], pa.binary()), _ragged(key[own], owner[own], n, pa.int64()), _ragged(key[far], owner[far], n, pa.int64()), _ragged(ids[met], owner[far], n, pa.int64()), _ragged(sizes[met], owner[far], n, pa.int32())],
+        [pa.array(ids), pa.array(sizes), pa.array([sketch(x) for x in sets], pa.binary()), pa.array([digest(x) for x in sets], pa.binary()), _ragged(key[own], owner[own], n, pa.int64()), _ragged(key[far], owner[far], n, pa.int64()), _ragged(ids[met], owner[far], n, pa.int64()), _ragged(sizes[met], owner[far], n, pa.int32())],
         names=[x.split()[0] for x in SKETCHED.split(", ")],
     )
 
@@ -228,10 +235,15 @@ def meetings(found: DataFrame) -> DataFrame:
     return materialize(own.unionAll(met), "meetings")
 
 
-def stars(met: DataFrame, known: DataFrame) -> DataFrame:
+def met_pairs(met: DataFrame) -> DataFrame:
+    """(lead, lead_n, doc, n): each pair that meets, once: written."""
+    return materialize(met.where("lead <> doc").select("lead", "lead_n", "doc", "n").distinct(), "met-pairs")
+
+
+def stars(pairs: DataFrame, known: DataFrame) -> DataFrame:
     """Pairs of documents with the lead of a key they share, where sketches allow a link."""
-    pairs = met.where((F.col("lead") != F.col("doc")) & fits(F.col("n"), F.col("lead_n")))
-    return materialize(near(pairs.select(F.least("lead", "doc").alias("a"), F.greatest("lead", "doc").alias("b")).distinct(), known), "stars")
+    pairs = pairs.where(fits(F.col("n"), F.col("lead_n"))).select(F.least("lead", "doc").alias("a"), F.greatest("lead", "doc").alias("b")).distinct()
+    return materialize(near(pairs, known), "stars")
 
 
 def fits(a, b):
@@ -240,21 +252,24 @@ def fits(a, b):
 
 
 def near(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
-    """The pairs (a, b) that sizes and sketches allow to be linked."""
+    """The pairs (a, b, same) that sizes and sketches allow to be linked; same: their sets are equal."""
 
     def run(batches):
         for batch in batches:
-            a, b, na, nb, sa, sb = (c.to_pylist() for c in batch.columns)
-            keep = [(100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for m, n, x, y in zip(na, nb, sa, sb, strict=True)]
-            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
+            same, na, nb, sa, sb = (c.to_pylist() for c in batch.columns[2:])
+            keep = [e or (100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for e, m, n, x, y in zip(same, na, nb, sa, sb, strict=True)]
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:3]], names=["a", "b", "same"])
 
-    of = lambda end: sketches.select(F.col("doc").alias(end), F.col("n").alias(f"n{end}"), F.col("sketch").alias(f"s{end}"))
+    of = lambda end: sketches.select(F.col("doc").alias(end), F.col("n").alias(f"n{end}"), F.col("sketch").alias(f"s{end}"), F.col("digest").alias(f"d{end}"))
     both = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").where(fits(F.col("na"), F.col("nb")))
-    return both.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long")
+    return both.withColumn("same", F.expr("na = nb and da = db")).select("a", "b", "same", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long, same boolean")
 
 
 def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose whole shingle sets are linked; only texts of these pairs are hashed again."""
+    """The pairs (a, b) whose whole shingle sets are linked; only texts of pairs that are not the same are hashed again."""
+    equal = None
+    if "same" in pairs.columns:
+        equal, pairs = pairs.where("same").select("a", "b"), pairs.where("not same")
 
     def hash_sets(batches):
         for batch in batches:
@@ -279,7 +294,7 @@ def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
     sets = materialize(sets, "shingle-sets")
     of = lambda end: sets.select(F.col("doc").alias(end), F.col("h").alias(f"h{end}"))
     links = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").select("a", "b", "ha", "hb").mapInArrow(run, "a long, b long")
-    links = materialize(links, "links")
+    links = materialize(links if equal is None else links.unionAll(equal), "links")
     release(sets)
     return links
 
@@ -294,57 +309,75 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     whole = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
     rows = whole.where("doc is not null")
     found = materialize(sketched(rows), "keys")
-    sketches = materialize(found.select("doc", "n", "sketch"), "sketches")
+    sketches = materialize(found.select("doc", "n", "sketch", "digest"), "sketches")
     met = meetings(found)
     release(found)
-    known = sketches.dropDuplicates(["doc"])
-    tried = stars(met, known)
     docs_met = met.select("doc").unionAll(met.select(F.col("lead").alias("doc"))).distinct()
     labels = materialize(docs_met.select("doc", F.col("doc").alias("comp")), "labels")
+    known = materialize(sketches.join(labels.select("doc"), "doc", "left_semi").dropDuplicates(["doc"]), "known")
+    pairs = met_pairs(met)
+    tried = stars(pairs, known)
     labels = extend(labels, verified(tried, rows))
-    mixed = mixed_keys(met, labels, known)
-    labels = settle(compared(mixed.where(F.col("m") <= CROWD)), labels, rows)
+    mixed = mixed_keys(met, pairs, labels, known)
+    labels = settle(mixed.where(F.col("m") <= CROWD), labels, rows)
     crowded = materialize(mixed.where(F.col("m") > CROWD).select("doc", "n").distinct().join(labels, "doc"), "crowded")
     if not crowded.isEmpty():
         found = materialize(sketched_sets(without_common(crowded, rows)), "keys")
         met = meetings(found)
         release(found)
-        labels = settle(stars(met, known).join(tried, ["a", "b"], "left_anti"), labels, rows)
-        labels = settle(compared(mixed_keys(met, labels, known)), labels, rows)
+        pairs = met_pairs(met)
+        labels = extend(labels, verified(stars(pairs, known).join(tried, ["a", "b"], "left_anti"), rows))
+        labels = settle(mixed_keys(met, pairs, labels, known), labels, rows)
     sizes = sketches.select("doc", F.col("n").cast("long").alias("n_shingles"))
     out = sizes.join(labels, "doc", "left").select(F.col("doc").alias("doc_id"), "n_shingles", F.coalesce("comp", "doc").alias("component_id"))
     nameless = sketched(whole.where("doc is null").withColumn("doc", F.lit(0).cast("long")))
     return out.unionAll(nameless.select(F.lit(None).cast("long"), F.col("n").cast("long"), F.lit(None).cast("long")))
 
 
-def settle(pairs: DataFrame, labels: DataFrame, rows: DataFrame) -> DataFrame:
-    """labels after the links among pairs: the nearest pair of a document and a component first, then those still apart."""
-    pairs = materialize(pairs.withColumn("h", F.lit(0)) if "h" not in pairs.columns else pairs, "pairs")
-    of = lambda end: labels.select(F.col("doc").alias(end), F.col("comp").alias(f"c{end}"))
-    apart = pairs.join(of("a"), "a").join(of("b"), "b").where("ca <> cb")
-    first = materialize(apart.groupBy("b", "ca").agg(F.min_by("a", F.struct("h", "a")).alias("a")).select("a", "b"), "nearest")
-    if first.isEmpty():
-        return labels
-    labels = extend(labels, verified(first, rows))
-    left = materialize(pairs.select("a", "b").join(first, ["a", "b"], "left_anti").join(of("a"), "a").join(of("b"), "b").where("ca <> cb").select("a", "b"), "apart")
-    return labels if left.isEmpty() else extend(labels, verified(left, rows))
-
+def settle(members: DataFrame, labels: DataFrame, rows: DataFrame) -> DataFrame:
+    """labels after all links among documents of different components that meet in a group.
 
-def mixed_keys(met: DataFrame, labels: DataFrame, known: DataFrame) -> DataFrame:
+    First each document tries the nearest one of another component, while that unites any and for NEAREST_ROUNDS at
+    most; whatever is near and still apart then is tried in full.
+    """
+    for k in range(NEAREST_ROUNDS + 1):
+        full = k == NEAREST_ROUNDS
+        pairs = materialize(compared(members.drop("comp").join(labels, "doc"), full), "pairs")
+        if pairs.isEmpty():
+            return labels
+        before, labels = labels, extend(labels, verified(pairs, rows))
+        if not full and before is labels:
+            pairs = materialize(compared(members.drop("comp").join(labels, "doc"), True).join(pairs, ["a", "b"], "left_anti"), "pairs")
+            return labels if pairs.isEmpty() else extend(labels, verified(pairs, rows))
+    return labels
+
+
+def mixed_keys(met: DataFrame, pairs: DataFrame, labels: DataFrame, known: DataFrame) -> DataFrame:
     """(lead, m, doc, n, comp, sketch): documents of keys at which components still meet, by the first document there.
 
-    Keys with one lead mostly bring the same documents together, so they are compared as one group, once.
+    The pairs of a key join all of its documents, so a key is mixed when one of its pairs is. Keys with one lead
+    mostly bring the same documents together, so they are compared as one group, once.
     """
-    members = met.select("key", "doc").unionAll(met.select("key", F.col("lead").alias("doc"))).distinct()
-    members = members.join(labels, "doc")
-    mixed = members.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m"), F.min("doc").alias("lead")).where("lo <> hi and m > 2").select("key", "lead")
-    members = materialize(members.join(mixed, "key").select("lead", "doc", "comp").distinct(), "mixed-members")
+    of = lambda end: labels.select(F.col("doc").alias(end), F.col("comp").alias(f"c_{end}"))
+    crossing = materialize(pairs.select("lead", "doc").join(of("doc"), "doc").join(of("lead"), "lead").where("c_lead <> c_doc").select("lead", "doc"), "crossing")
+    keys = materialize(met.select("key", "doc", "lead").join(crossing, ["lead", "doc"], "left_semi").select("key").distinct(), "crossing-keys")
+    at_keys = materialize(met.select("key", "doc", "lead").join(keys, "key", "left_semi"), "at-crossing-keys")
+    members = at_keys.select("key", "doc").unionAll(at_keys.select("key", F.col("lead").alias("doc"))).distinct()
+    leads = members.groupBy("key").agg(F.count("*").alias("m"), F.min("doc").alias("lead")).where("m > 2").select("key", "lead")
+    members = materialize(members.join(leads, "key").select("lead", "doc").distinct(), "mixed-members")
     sizes = members.groupBy("lead").agg(F.count("*").alias("m"))
-    return materialize(members.join(sizes, "lead").join(known, "doc").select("lead", "m", "doc", "n", "comp", "sketch"), "mixed-keys")
+    return materialize(members.join(sizes, "lead").join(labels, "doc").join(known, "doc").select("lead", "m", "doc", "n", "comp", "sketch"), "mixed-keys")
+
+
+def _nearest(a: np.ndarray, b: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the pairs of each b the one of least (h, a)."""
+    order = np.lexsort((a, h, b))
+    order = order[np.flatnonzero(np.diff(b[order], prepend=-1 - b[order[:1]]))]
+    return a[order], b[order], h[order]
 
 
-def _near_in_block(table):
-    """Pairs (a, b, h) of one block whose components differ and whose sketches allow a link."""
+def _near_in_block(table, full: bool):
+    """Pairs (a, b, h) of one block whose components differ and whose sketches allow a link; unless full, a document's nearest."""
     doc, n, comp, block = (table.column(c).to_numpy().astype(np.int64) for c in ("doc", "n", "comp", "block"))
     raw = table.column("sketch").to_pylist()
     words = min(len(x) for x in raw) // 8
@@ -364,17 +397,26 @@ def _near_in_block(table):
                 h += np.bitwise_count(bits[x, w] ^ bits[y, w])
             fit = 100 * np.minimum(n[x], n[y]) >= PERCENT * np.maximum(n[x], n[y])
             keep = fit & ((100 + PERCENT) * h <= (100 - PERCENT) * (n[x] + n[y]))
-            out.append((doc[x[keep]], doc[y[keep]], h[keep]))
+            found = doc[x[keep]], doc[y[keep]], h[keep]
+            out.append(found if full else _nearest(*found))
     a, b, h = (np.concatenate([o[k] for o in out] or [np.zeros(0, np.int64)]) for k in range(3))
+    if not full:
+        a, b, h = _nearest(a, b, h)
     return pa.table({"a": a, "b": b, "h": h.astype(np.int32)})
 
 
-def compared(members: DataFrame) -> DataFrame:
-    """Pairs of documents that meet, from different components and with near sketches, lead by lead in blocks."""
+def compared(members: DataFrame, full: bool) -> DataFrame:
+    """Pairs (a, b) of documents that meet, from different components and with near sketches, lead by lead in blocks.
+
+    Unless full, only the pair of each b with the nearest a.
+    """
     blocks = (F.col("m") / BLOCK).cast("int") + 1
     rows = members.withColumn("block", F.pmod(F.xxhash64("doc"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
     rows = rows.select("doc", "n", "comp", "sketch", "block", "lead", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
-    return rows.groupBy("lead", "i", "j").applyInArrow(_near_in_block, "a long, b long, h int").groupBy("a", "b").agg(F.min("h").alias("h"))
+    found = rows.groupBy("lead", "i", "j").applyInArrow(lambda table: _near_in_block(table, full), "a long, b long, h int")
+    if full:
+        return found.select("a", "b").distinct()
+    return found.groupBy("b").agg(F.min_by("a", F.struct("h", "a")).alias("a")).select("a", "b")
 
 
 def without_common(crowded: DataFrame, rows: DataFrame) -> DataFrame:
