@@ -255,14 +255,14 @@ def near(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
     """The pairs (a, b, same) that sizes and sketches allow to be linked; same: their sets are equal."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (whole.slice(lo, 512) for whole in batches for lo in range(0, whole.num_rows, 512)):
             same, na, nb, sa, sb = (c.to_pylist() for c in batch.columns[2:])
             keep = [e or (100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for e, m, n, x, y in zip(same, na, nb, sa, sb, strict=True)]
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:3]], names=["a", "b", "same"])
 
     of = lambda end: sketches.select(F.col("doc").alias(end), F.col("n").alias(f"n{end}"), F.col("sketch").alias(f"s{end}"), F.col("digest").alias(f"d{end}"))
     both = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").where(fits(F.col("na"), F.col("nb")))
-    return both.withColumn("same", F.expr("na = nb and da = db")).select("a", "b", "same", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long, same boolean")
+    return both.withColumn("same", F.expr("na = nb and da = db")).select("a", "b", "same", "na", "nb", F.expr("if(same, null, sa)").alias("sa"), F.expr("if(same, null, sb)").alias("sb")).mapInArrow(run, "a long, b long, same boolean")
 
 
 def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
@@ -314,7 +314,7 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     release(found)
     docs_met = met.select("doc").unionAll(met.select(F.col("lead").alias("doc"))).distinct()
     labels = materialize(docs_met.select("doc", F.col("doc").alias("comp")), "labels")
-    known = materialize(sketches.join(labels.select("doc"), "doc", "left_semi").dropDuplicates(["doc"]), "known")
+    known = sketches.dropDuplicates(["doc"])
     pairs = met_pairs(met)
     tried = stars(pairs, known)
     labels = extend(labels, verified(tried, rows))
