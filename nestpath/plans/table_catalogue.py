@@ -63,12 +63,12 @@ def _joins() -> dict:
 
 
 def _aggregates() -> dict:
-    li = lambda *aggs, by=("l_returnflag", "l_linestatus"): _frame(lambda t: t("lineitem").groupBy(*by).agg(*aggs))
+    li = lambda aggs, by=("l_returnflag", "l_linestatus"): _frame(lambda t: t("lineitem").groupBy(*by).agg(*aggs()))
     out = {
-        "agg_hash": (li(F.round(F.sum("l_quantity"), 2).alias("q"), F.count("*").alias("n")), "SELECT l_returnflag, l_linestatus, round(sum(l_quantity), 2) AS q, count(*) AS n FROM lineitem GROUP BY 1, 2"),
-        "agg_distinct": (li(F.countDistinct("l_partkey").alias("n")), "SELECT l_returnflag, l_linestatus, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY 1, 2"),
-        "agg_multi_distinct": (li(F.countDistinct("l_partkey").alias("p"), F.countDistinct("l_suppkey").alias("s")), "SELECT l_returnflag, l_linestatus, count(DISTINCT l_partkey) AS p, count(DISTINCT l_suppkey) AS s FROM lineitem GROUP BY 1, 2"),
-        "agg_filter": (li(F.count_if(col("l_quantity") > 30).alias("n"), by=("l_returnflag",)), "SELECT l_returnflag, count(*) FILTER (l_quantity > 30) AS n FROM lineitem GROUP BY 1"),
+        "agg_hash": (li(lambda: [F.round(F.sum("l_quantity"), 2).alias("q"), F.count("*").alias("n")]), "SELECT l_returnflag, l_linestatus, round(sum(l_quantity), 2) AS q, count(*) AS n FROM lineitem GROUP BY 1, 2"),
+        "agg_distinct": (li(lambda: [F.countDistinct("l_partkey").alias("n")]), "SELECT l_returnflag, l_linestatus, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY 1, 2"),
+        "agg_multi_distinct": (li(lambda: [F.countDistinct("l_partkey").alias("p"), F.countDistinct("l_suppkey").alias("s")]), "SELECT l_returnflag, l_linestatus, count(DISTINCT l_partkey) AS p, count(DISTINCT l_suppkey) AS s FROM lineitem GROUP BY 1, 2"),
+        "agg_filter": (li(lambda: [F.count_if(col("l_quantity") > 30).alias("n")], by=("l_returnflag",)), "SELECT l_returnflag, count(*) FILTER (l_quantity > 30) AS n FROM lineitem GROUP BY 1"),
         "agg_having": (_frame(lambda t: t("orders").groupBy("o_custkey").agg(F.count("*").alias("n")).where("n > 15")), "SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1 HAVING count(*) > 15"),
         "agg_rollup": (_frame(lambda t: t("lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"))), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)"),
         "agg_cube": (_frame(lambda t: t("lineitem").cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"))), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)"),
@@ -89,29 +89,29 @@ def _aggregates() -> dict:
 
 
 def _windows() -> dict:
-    by_user = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    price = Window.partitionBy("o_orderstatus").orderBy(F.desc("o_totalprice"), "o_orderkey")
-    ev = lambda name, c: _frame(lambda t: t("events").select("event_id", c.alias(name)))
+    by_user = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+    price = lambda: Window.partitionBy("o_orderstatus").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    ev = lambda name, c: _frame(lambda t: t("events").select("event_id", c().alias(name)))
     sql = lambda name, expr: f"SELECT event_id, {expr} OVER (PARTITION BY user_id ORDER BY ts, event_id) AS {name} FROM events"
-    od = lambda name, c: _frame(lambda t: t("orders").select("o_orderkey", c.over(price).alias(name)))
+    od = lambda name, c: _frame(lambda t: t("orders").select("o_orderkey", c().over(price()).alias(name)))
     osql = lambda name, expr: f"SELECT o_orderkey, {expr} OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice DESC, o_orderkey) AS {name} FROM orders"
-    gap = F.when(F.unix_micros(col("ts").cast("timestamp")) - F.lag(F.unix_micros(col("ts").cast("timestamp"))).over(by_user) > 1_800_000_000, 1).otherwise(0)
+    gap = lambda: F.when(F.unix_micros(col("ts").cast("timestamp")) - F.lag(F.unix_micros(col("ts").cast("timestamp"))).over(by_user()) > 1_800_000_000, 1).otherwise(0)
     return {
-        "win_row_number": (od("rn", F.row_number()), osql("rn", "row_number()").replace("row_number() OVER", "(row_number() OVER").replace(" AS rn", ")::INTEGER AS rn")),
-        "win_rank_dense": (od("r", F.dense_rank()), osql("r", "dense_rank()").replace("dense_rank() OVER", "(dense_rank() OVER").replace(" AS r ", ")::INTEGER AS r ")),
-        "win_ntile": (od("q", F.ntile(4)), osql("q", "ntile(4)").replace("ntile(4) OVER", "(ntile(4) OVER").replace(" AS q", ")::INTEGER AS q")),
-        "win_percent_rank": (od("p", F.percent_rank()), osql("p", "percent_rank()")),
-        "win_lag_lead": (_frame(lambda t: t("events").select("event_id", F.lag("event_id").over(by_user).alias("a"), F.lead("event_id").over(by_user).alias("b"))), "SELECT event_id, lag(event_id) OVER w AS a, lead(event_id) OVER w AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"),
-        "win_first_last": (ev("f", F.first("event_id").over(by_user)), sql("f", "first_value(event_id)")),
-        "win_nth_value": (ev("n", F.nth_value("event_id", 2).over(by_user)), sql("n", "nth_value(event_id, 2)")),
-        "win_running_sum": (ev("n", F.count("*").over(by_user)), sql("n", "count(*)")),
-        "win_rows_frame": (ev("m", F.max("event_id").over(by_user.rowsBetween(-2, 0))), "SELECT event_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS m FROM events"),
+        "win_row_number": (od("rn", lambda: F.row_number()), osql("rn", "row_number()").replace("row_number() OVER", "(row_number() OVER").replace(" AS rn", ")::INTEGER AS rn")),
+        "win_rank_dense": (od("r", lambda: F.dense_rank()), osql("r", "dense_rank()").replace("dense_rank() OVER", "(dense_rank() OVER").replace(" AS r ", ")::INTEGER AS r ")),
+        "win_ntile": (od("q", lambda: F.ntile(4)), osql("q", "ntile(4)").replace("ntile(4) OVER", "(ntile(4) OVER").replace(" AS q", ")::INTEGER AS q")),
+        "win_percent_rank": (od("p", lambda: F.percent_rank()), osql("p", "percent_rank()")),
+        "win_lag_lead": (_frame(lambda t: t("events").select("event_id", F.lag("event_id").over(by_user()).alias("a"), F.lead("event_id").over(by_user()).alias("b"))), "SELECT event_id, lag(event_id) OVER w AS a, lead(event_id) OVER w AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"),
+        "win_first_last": (ev("f", lambda: F.first("event_id").over(by_user())), sql("f", "first_value(event_id)")),
+        "win_nth_value": (ev("n", lambda: F.nth_value("event_id", 2).over(by_user())), sql("n", "nth_value(event_id, 2)")),
+        "win_running_sum": (ev("n", lambda: F.count("*").over(by_user())), sql("n", "count(*)")),
+        "win_rows_frame": (ev("m", lambda: F.max("event_id").over(by_user().rowsBetween(-2, 0))), "SELECT event_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS m FROM events"),
         "win_sessionize": (
-            _frame(lambda t: t("events").withColumn("new", gap).select("event_id", F.sum("new").over(by_user).cast("long").alias("session"))),
+            _frame(lambda t: t("events").withColumn("new", gap()).select("event_id", F.sum("new").over(by_user()).cast("long").alias("session"))),
             "SELECT event_id, (sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id))::BIGINT AS session FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) > 1800000000 THEN 1 ELSE 0 END AS new FROM events)",
         ),
         "topk": (_frame(lambda t: t("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(10).select("o_orderkey")), "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10"),
-        "topk_group": (_frame(lambda t: t("orders").withColumn("rn", F.row_number().over(price)).where("rn <= 3").select("o_orderstatus", "o_orderkey")), "SELECT o_orderstatus, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice DESC, o_orderkey) <= 3"),
+        "topk_group": (_frame(lambda t: t("orders").withColumn("rn", F.row_number().over(price())).where("rn <= 3").select("o_orderstatus", "o_orderkey")), "SELECT o_orderstatus, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice DESC, o_orderkey) <= 3"),
         "limit_offset": (_frame(lambda t: t("orders").orderBy("o_orderkey").offset(20).limit(5).select("o_orderkey")), "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 5 OFFSET 20"),
     }
 
