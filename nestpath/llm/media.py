@@ -3,6 +3,8 @@
 A payload is the text's UTF-8 bytes, zeros appended up to a positive multiple of 64, one byte a sample. The WAV
 column is written to the shared folder and read back with the wave module before anything is computed from it.
 A fingerprint is a sorted array of 64-bit entries: frame number above, (first bin, second bin, frame distance) below.
+Frames overlap, so that a passage keeps most of the lower parts wherever it starts; a text of one payload block has
+several frames. Only the places of peaks count: texts of a few bytes whose spectra peak alike can still agree.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from pyspark.sql import functions as F
 from nestpath.plans.scratch import materialize, ship_package
 
 RATE = 8000
-FRAME, HOP = 256, 256
+FRAME, HOP = 256, 32
 BANDS = ((2, 24), (24, 56), (56, 92), (92, 128))
 REACH = 3
 FRAMES_AT_ONCE = 8192
@@ -50,18 +52,20 @@ def from_wav(data: bytes) -> bytes:
 
 
 def peaks(samples: bytes) -> np.ndarray:
-    """The two strongest band peaks of every frame, shape (frames, 2), as frequency bins; 0 marks a silent band."""
-    x = np.frombuffer(samples, np.uint8)
-    frames = max(1, (len(x) + HOP - 1) // HOP)
+    """Every frame's band peaks, strongest first, shape (frames, bands), as frequency bins; 0 marks a silent band.
+
+    Silence before and after the samples lets every sample lie in FRAME // HOP frames, the first and the last too."""
+    rest = FRAME - HOP
+    x = np.frombuffer(bytes(rest) + samples + bytes(rest + -len(samples) % HOP), np.uint8)
+    frames = (len(x) - rest) // HOP
     out, window = [], np.hanning(FRAME)
     for lo in range(0, frames, FRAMES_AT_ONCE):
         n = min(FRAMES_AT_ONCE, frames - lo)
-        part = x[lo * HOP : (lo + n) * HOP + FRAME - HOP].astype(np.float64)
-        part = np.concatenate([part, np.zeros((n - 1) * HOP + FRAME - len(part))])
-        power = np.abs(np.fft.rfft(np.lib.stride_tricks.sliding_window_view(part, FRAME)[::HOP][:n] * window, axis=1)) ** 2
+        part = x[lo * HOP : (lo + n - 1) * HOP + FRAME].astype(np.float64)
+        power = np.abs(np.fft.rfft(np.lib.stride_tricks.sliding_window_view(part, FRAME)[::HOP] * window, axis=1)) ** 2
         best = np.stack([a + power[:, a:b].argmax(axis=1) for a, b in BANDS], axis=1)
         height = np.take_along_axis(power, best, axis=1)
-        order = np.argsort(-height, axis=1, kind="stable")[:, :2]
+        order = np.argsort(-height, axis=1, kind="stable")
         out.append(np.where(np.take_along_axis(height, order, axis=1) > 1e-9, np.take_along_axis(best, order, axis=1), 0))
     return np.concatenate(out)
 
@@ -72,7 +76,7 @@ def fingerprint(samples: bytes) -> np.ndarray:
     frames = np.arange(len(found), dtype=np.int64)
     entries = []
     for gap in range(1, min(REACH, len(found) - 1) + 1):
-        for rank in (0, 1):
+        for rank in range(len(BANDS)):
             a, b = found[:-gap, rank], found[gap:, 0]
             ok = (a > 0) & (b > 0)
             entries.append(((frames[:-gap] << 24) | (a << 16) | (b << 8) | gap)[ok])

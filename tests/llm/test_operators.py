@@ -131,6 +131,32 @@ def test_spectral_peak_of_a_tone():
     assert abs(int(np.median(media.peaks(tone)[:-1, 0])) - 40) <= 1
 
 
+def marks(text):
+    return media.fingerprint(media.payload(text))
+
+
+def test_short_texts_have_their_own_fingerprints():
+    own = random.Random(3)
+    texts = {" ".join(own.choice(WORDS) for _ in range(n)) for n in range(4, 24)}
+    texts = [t for t in texts if len(media.payload(t)) <= 256]
+    assert len(texts) > 10 and min(len(marks(t)) for t in texts) > 0 and len({marks(t).tobytes() for t in texts}) == len(texts)
+
+
+@pytest.mark.parametrize("shift", [16, 100, 112, 400])
+def test_shifted_passage_keeps_most_landmarks(shift):
+    own = random.Random(4)
+    text = " ".join(own.choice(WORDS) for _ in range(900))
+    whole, cut = (Counter((marks(t) & 0xFFFFFF).tolist()) for t in (text, text[shift:]))
+    assert (whole & cut).total() > 0.5 * whole.total()
+
+
+def test_bytes_at_every_place_of_a_frame_count():
+    own = random.Random(6)
+    text = "".join(own.choice("abcdefgh ") for _ in range(2048))
+    changed = [marks(text[:k] + "~" + text[k + 1 :]).tobytes() != marks(text).tobytes() for k in (0, 255, 256, 511, 512, 1024, 2047)]
+    assert all(changed)
+
+
 def test_shards_are_gapless_and_growth_only_moves_into_the_new_one(docs, none):
     tree = sharding.base_tree(24)
     rows = sharding.assign(docs, tree).collect()
