@@ -1,6 +1,6 @@
-"""Tree concatenation: BPE of long unsplit text by halves, joined through growing windows.
+"""Tree concatenation: BPE of unsplit text by halves, joined through growing windows.
 
-A run of symbols that the pre-tokenizer leaves whole is halved down to leaves; leaves are encoded apart, and each
+Every word of the pre-tokenizer, short or long, is cut into leaves of a few symbols; leaves are encoded apart, and each
 join re-encodes a window of tokens around the seam, doubled until the first and the last token of the new encoding
 are those that stood there before. Tokens next to each other in an encoding stay compatible wherever they appear,
 so agreement on both sides makes the whole exact; a window that covers both halves is exact by itself.
@@ -12,6 +12,7 @@ import hashlib
 import heapq
 import json
 import re
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -20,10 +21,11 @@ from pyspark.sql import functions as F
 
 from nestpath.plans.scratch import ship_package
 
-from .words import LONG_WORD, PLAIN_LIMIT, encoder
+from .words import encoder
 
-LEAF = 256
-SEAM = 4
+LEAF = 4
+SEAM = 1
+SHORT, SHORT_KEPT = 8, 100_000
 
 
 def byte_symbols() -> list[str]:
@@ -48,11 +50,13 @@ class TreeEncoder:
             self.ranks[self.vocab[a], self.vocab[b]] = rank, made
             self.parts[made] = self.vocab[a], self.vocab[b]
         self.symbols = byte_symbols()
+        self.inner, self.last = ([self.vocab[c + end] for c in self.symbols] for end in ("", self.suffix))
+        self.short = lru_cache(SHORT_KEPT)(self.again)
 
-    def start(self, word: str) -> list[int]:
+    def start(self, word: str) -> tuple[int, ...]:
         """Symbols of a word, the last with the word-end mark."""
-        chars = [self.symbols[b] for b in word.encode()]
-        return [self.vocab[c] for c in chars[:-1]] + [self.vocab[chars[-1] + self.suffix]]
+        raw = word.encode()
+        return (*map(self.inner.__getitem__, raw[:-1]), self.last[raw[-1]])
 
     def spell(self, token: int) -> list[int]:
         """The symbols that a token was merged from."""
@@ -88,12 +92,16 @@ class TreeEncoder:
                 heapq.heappush(heap, (self.ranks[p][0], h, p))
         return [t for t in ids if t is not None]
 
-    def join(self, a: list[int], b: list[int]) -> list[int]:
+    def again(self, tokens: tuple[int, ...]) -> tuple[int, ...]:
+        """The encoding of what tokens or symbols spell."""
+        return tuple(self.direct([s for t in tokens for s in self.spell(t)]))
+
+    def join(self, a: tuple[int, ...], b: tuple[int, ...]) -> tuple[int, ...]:
         width = SEAM
         while True:
             p, q = min(width, len(a)), min(width, len(b))
             old = a[len(a) - p :] + b[:q]
-            new = self.direct([s for t in old for s in self.spell(t)])
+            new = self.short(old) if len(old) <= SHORT else self.again(old)
             if (p == len(a) or new[0] == old[0]) and (q == len(b) or new[-1] == old[-1]):
                 return a[: len(a) - p] + new + b[q:]
             width *= 2
@@ -101,14 +109,14 @@ class TreeEncoder:
     def encode(self, word: str) -> list[int]:
         """Ids of a word: leaves first, then joins level by level, so that no stack grows with the text."""
         symbols = self.start(word)
-        runs = [self.direct(symbols[i : i + self.leaf]) for i in range(0, len(symbols), self.leaf)]
+        leaf = self.short if self.leaf <= SHORT else self.again
+        runs = [leaf(symbols[i : i + self.leaf]) for i in range(0, len(symbols), self.leaf)]
         while len(runs) > 1:
             runs = [self.join(*runs[i : i + 2]) if i + 1 < len(runs) else runs[i] for i in range(0, len(runs), 2)]
-        return runs[0]
+        return list(runs[0])
 
 
 SPECIAL = re.compile(r"(<\|startoftext\|>|<\|endoftext\|>)")
-LONG_RUN = re.compile(r"\S{%d}" % LONG_WORD)
 _TREES: dict[str, TreeEncoder] = {}
 
 
@@ -119,20 +127,18 @@ def tree(path: str) -> TreeEncoder:
 
 
 class DocumentEncoder:
-    """Whole texts: short words from the worker's cache, long ones by the tree."""
+    """Whole texts: words from the worker's cache, new ones by the tree; the library's own merges are not used."""
 
     def __init__(self, path: str):
         self.tree = tree(path)
-        self.words = encoder(path, self.tree.encode)
         self.back = {s: b for b, s in enumerate(self.tree.symbols)}
+        self.words = encoder(path, self.tree.encode, self._odd)
 
     def encode_many(self, texts: list) -> list[np.ndarray]:
-        odd = {i: self._odd(t) for i, t in enumerate(texts) if t and LONG_RUN.search(t) and ("<|" in t or max(t) >= chr(PLAIN_LIMIT))}
-        plain = self.words.encode_many([None if i in odd else t for i, t in enumerate(texts)])
-        return [odd[i] if i in odd else np.frombuffer(x, "<u2") for i, x in enumerate(plain)]
+        return [np.frombuffer(x, "<u2") for x in self.words.encode_many(texts)]
 
-    def _odd(self, text: str) -> np.ndarray:
-        """Long words among unusual characters or special tokens: the library's own normal form and cuts, the tree's merges."""
+    def _odd(self, text: str) -> bytes:
+        """Texts with unusual characters or special tokens: the library's own normal form and cuts, the tree's merges."""
         lib, ids = self.words.library, []
         for run in SPECIAL.split(text):
             if SPECIAL.fullmatch(run):
@@ -140,7 +146,7 @@ class DocumentEncoder:
             elif run:
                 for piece, _ in lib.pre_tokenizer.pre_tokenize_str(lib.normalizer.normalize_str(run)):
                     ids += self.tree.encode(bytes(self.back[c] for c in piece).decode("utf-8"))
-        return np.array(ids, dtype="<u2")
+        return np.array(ids, dtype="<u2").tobytes()
 
     def decode(self, ids: np.ndarray) -> str:
         """As the library without a decoder: tokens with a space between."""

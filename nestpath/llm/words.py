@@ -2,7 +2,8 @@
 
 The vocabulary's pre-tokenizer cuts text into words that are encoded apart, so a word's ids never depend on its
 neighbours. Texts made of code points below U+0250 are normalised and cut here (a rule that a test holds against
-the library for every such character); every other text, and any that spells a special token, goes to the library.
+the library for every such character); every other text, and any that spells a special token, goes to the library,
+or to the encoder given for such texts. Words go to the library too, or to the encoder given for words.
 Ids fit 16 bits and travel as little-endian ``uint16`` bytes.
 """
 
@@ -37,7 +38,7 @@ ODD = re.compile(f"[^\x00-{chr(PLAIN_LIMIT - 1)}]|<\\|")
 class WordEncoder:
     """Encodes texts; one instance a Python worker, its cache bounded by WORDS_KEPT words."""
 
-    def __init__(self, path: str, words_kept: int = WORDS_KEPT, long_word: int = LONG_WORD, long_encoder=None):
+    def __init__(self, path: str, words_kept: int = WORDS_KEPT, long_word: int = LONG_WORD, long_encoder=None, odd_encoder=None):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -47,6 +48,7 @@ class WordEncoder:
         self.library.no_truncation()
         self.library.no_padding()
         self.words_kept, self.long_word, self.long_encoder = words_kept, long_word, long_encoder
+        self.odd_encoder = odd_encoder or (lambda text: self._library_ids([text])[0])
         self.cache: dict[str, bytes] = {}
         vocab = self.library.get_vocab(with_added_tokens=True)
         self.tokens = [""] * (max(vocab.values()) + 1)
@@ -94,7 +96,7 @@ class WordEncoder:
         if new:
             self._learn(new)
         get = self.cache.__getitem__
-        return [b"" if w is None else self._library_ids([t])[0] if w is False else b"".join(map(get, w)) for t, w in zip(texts, split, strict=True)]
+        return [b"" if w is None else self.odd_encoder(t) if w is False else b"".join(map(get, w)) for t, w in zip(texts, split, strict=True)]
 
     def encode(self, text: str | None) -> bytes:
         return self._encode_block([text])[0]
@@ -103,11 +105,11 @@ class WordEncoder:
 _MADE: OrderedDict[tuple, WordEncoder] = OrderedDict()
 
 
-def encoder(path: str, long_encoder=None) -> WordEncoder:
-    """The worker's encoder for a vocabulary file, made once."""
-    key = (path, long_encoder is not None)
+def encoder(path: str, word_encoder=None, odd_encoder=None) -> WordEncoder:
+    """The worker's encoder for a vocabulary file, made once; given a word encoder, every word goes to that."""
+    key = (path, word_encoder is not None)
     if key not in _MADE:
-        _MADE[key] = WordEncoder(path, long_encoder=long_encoder)
+        _MADE[key] = WordEncoder(path, long_word=0 if word_encoder else LONG_WORD, long_encoder=word_encoder, odd_encoder=odd_encoder)
     return _MADE[key]
 
 

@@ -114,6 +114,25 @@ def test_long_unsplit_words(letters, library):
         assert enc.encode_many([f"x {word} y"])[0].tolist() == ids_of(library, f"x {word} y")
 
 
+def test_real_words_are_joined_by_the_tree(library, monkeypatch):
+    texts = [t for t in TEXTS if t] + ["Ελληνικά λόγια, 12 words", "été <|endoftext|> naïveté's 日本"]
+    want, joins = [ids_of(library, t) for t in texts], Counter()
+
+    def no_library(self, texts):
+        raise AssertionError("merged by the library")
+
+    def join(self, a, b, plain=treebpe.TreeEncoder.join):
+        joins[sum(len(self.spell(t)) for t in a + b) <= 12] += 1
+        return plain(self, a, b)
+
+    monkeypatch.setattr("nestpath.llm.words._MADE", {})
+    monkeypatch.setattr(treebpe, "_TREES", {})
+    monkeypatch.setattr(WordEncoder, "_library_ids", no_library)
+    monkeypatch.setattr(treebpe.TreeEncoder, "join", join)
+    assert [x.tolist() for x in treebpe.DocumentEncoder(VOCAB).encode_many(texts)] == want
+    assert joins[True] > 300
+
+
 def test_media_round_trip(docs, none):
     got = by_id(media.digests(media.store(docs)))
     for i, t in enumerate(TEXTS):
