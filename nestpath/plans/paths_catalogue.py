@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import product
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -15,6 +17,7 @@ from nestpath.operators.paths import generate, parse
 from nestpath.sources import builders as B
 
 TAGS_A_CHUNK = 24
+P_TEST = 0.2
 FRAGMENTS = {"trade": B.trade, "catalog": B.catalog, "flatrows": B.flatrows}
 DOCUMENTS = {"pages": B.pages, "library": B.library, "feed": B.feed, "dialogue": B.dialogue, "vectors": B.vectors, "pages_recursive": lambda s, d: B.pages(s, d, "pop_to_match")}
 
@@ -103,13 +106,9 @@ ABLATIONS = {m: (lambda s, d, n, m=m: answer(s, d, n, m)) for m in ("no_prune1",
 ABLATIONS["whole_chunk_redo"] = lambda s, d, n: answer(s, d, n, "whole_chunk_redo", degrade(B.grammar(WORKLOADS[n][0]), 0.4, 1))
 
 
-def query_set(spark: SparkSession, sf_dir: str, family: str, n: int) -> DataFrame:
+def query_set(spark: SparkSession, sf_dir: str, family: str, n: int, p_test: float = 0.0, mode: str = "auto") -> DataFrame:
     g = B.grammar(family)
-    return PathEngine(generate(g, n, n), g).counts(chunks(spark, sf_dir, family))
-
-
-def query_set_sequential(spark: SparkSession, sf_dir: str, family: str, n: int) -> DataFrame:
-    return PathEngine(generate(B.grammar(family), n, n), B.grammar(family), "sequential").counts(chunks(spark, sf_dir, family))
+    return PathEngine(generate(g, n, n, p_test=p_test), g, mode).counts(chunks(spark, sf_dir, family))
 
 
 _COUNTS = {  # how many elements of each label path the trade document has
@@ -139,16 +138,59 @@ def set_sql(n: int) -> str:
     return " UNION ALL ".join(rows)
 
 
+_LEVELS = {"world": "(SELECT 1)", "region": "region", "nation": "region JOIN nation ON n_regionkey = r_regionkey"}
+_LEVELS["customer"] = f"{_LEVELS['nation']} JOIN customer ON c_nationkey = n_nationkey"
+_LEVELS["order"] = f"{_LEVELS['customer']} JOIN orders ON o_custkey = c_custkey"
+_LEVELS["item"] = f"{_LEVELS['order']} JOIN lineitem ON l_orderkey = o_orderkey"
+_LEVELS["part"] = f"{_LEVELS['item']} JOIN part ON p_partkey = l_partkey"
+_HOLDS = {  # when an element of the trade document has a child that not all of its kind have
+    "debt": "c_acctbal < 0", "urgent": "o_orderpriority = '1-URGENT'", "premium": "o_totalprice >= 495000", "open": "o_orderstatus = 'O'", "returned": "l_returnflag = 'R'", "bulk": "l_quantity >= 50",
+    "region": "EXISTS (SELECT 1 FROM region)", "nation": "r_regionkey IN (SELECT n_regionkey FROM nation)", "customer": "n_nationkey IN (SELECT c_nationkey FROM customer)",
+    "order": "c_custkey IN (SELECT o_custkey FROM orders)", "item": "o_orderkey IN (SELECT l_orderkey FROM lineitem)",
+}
+
+
+def _tested(steps, tags, at: int = 0) -> set[frozenset]:
+    """The ways steps fit a label path, each as the (parent, child) pairs that its tests ask for."""
+    if not steps:
+        return {frozenset()} if at == len(tags) else set()
+    first, out = steps[0], set()
+    for j in range(at, len(tags) if first.deep else min(at + 1, len(tags))):
+        if first.name in ("*", tags[j]):
+            asked = frozenset((tags[j], path[0].name) for _, path in first.tests)
+            out |= {asked | rest for rest in _tested(steps[1:], tags, j + 1)}
+    return out
+
+
+def set_tests_sql(n: int, p_test: float) -> str:
+    """As set_sql, of sets with predicates: rows of each label path under the conditions of its steps' tests."""
+    g = B.grammar("trade")
+    tree = [p.split("/") for p, _, _ in tree_rows(static_tree(g))]
+    rows = []
+    for i, q in enumerate(generate(g, n, n, p_test=p_test)):
+        terms = []
+        for tags in tree:
+            ways = set().union(*(_tested(steps, tags) for steps in parse(q)))
+            if not ways:
+                continue
+            ways = {frozenset("FALSE" if pair not in g.edges else _HOLDS.get(pair[1], "TRUE") for pair in way) or frozenset(["TRUE"]) for way in ways}
+            level = tags[-1] if tags[-1] in _LEVELS else tags[-2]
+            own = "TRUE" if tags[-1] in _LEVELS else _HOLDS.get(tags[-1], "TRUE")
+            terms.append(f"(SELECT count(*) FROM {_LEVELS[level]} WHERE {own} AND ({' OR '.join(sorted(' AND '.join(sorted(w)) for w in ways))}))")
+        rows.append(f"SELECT {i}::INTEGER AS query, ({' + '.join(terms) or '0'})::BIGINT AS matches")
+    return " UNION ALL ".join(rows)
+
+
 def _kernel_segments(spark, sf_dir, family, queries, mode, grammar=None):
     return PathEngine(queries, grammar or B.grammar(family), mode).segments(chunks(spark, sf_dir, family), count_only=True)
 
 
 def starting_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Starting paths of one query and of 80 at once, by family and engine."""
+    """Starting paths of one query and of 80 at once, without and with predicates, by family and engine."""
     out = None
     for family, one in (("trade", "ns1"), ("flatrows", "li1"), ("catalog", "dp1"), ("pages", "xm1")):
         g = B.grammar(family)
-        for label, qs in (("single", [WORKLOADS[one][1]]), ("80", generate(g, 80, 80))):
+        for label, qs in (("single", [WORKLOADS[one][1]]), ("80", generate(g, 80, 80)), ("80_tests", generate(g, 80, 80, p_test=P_TEST))):
             for mode, grammar in (("enumerate", g), ("pruned", g), *((f"spec{p}", degrade(g, p / 100, 1)) for p in (20, 40, 80))):
                 policy = "speculative" if mode.startswith("spec") else mode
                 row = measure.starting_paths(_kernel_segments(spark, sf_dir, family, qs, policy, grammar))
@@ -190,13 +232,12 @@ def switch_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def moves_by_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Moves a token and most live states for 1 to 200 queries at once, pruned and enumerating."""
+    """Moves a token and most live states for 1 to 200 queries at once, without and with predicates, pruned and enumerating."""
     g, out = B.grammar("trade"), None
-    for n in (1, 20, 40, 80, 200):
-        for mode in ("pruned", "enumerate"):
-            seg = _kernel_segments(spark, sf_dir, "trade", generate(g, n, n), mode)
-            row = seg.agg((F.sum("moves") / F.sum(F.col("last") - F.col("first"))).alias("moves_a_token"), F.max("most").alias("most_states")).select(F.lit(n).alias("queries"), F.lit(mode).alias("mode"), "*")
-            out = row if out is None else out.unionAll(row)
+    for n, p_test, mode in product((1, 20, 40, 80, 200), (0.0, P_TEST), ("pruned", "enumerate")):
+        seg = _kernel_segments(spark, sf_dir, "trade", generate(g, n, n, p_test=p_test), mode)
+        row = seg.agg((F.sum("moves") / F.sum(F.col("last") - F.col("first"))).alias("moves_a_token"), F.max("most").alias("most_states")).select(F.lit(n).alias("queries"), F.lit(p_test).alias("p_test"), F.lit(mode).alias("mode"), "*")
+        out = row if out is None else out.unionAll(row)
     return out
 
 
@@ -255,7 +296,11 @@ def path_queries() -> dict:
         for n in (20, 40, 80):
             out[f"set_{family}_{n}"] = (lambda s, d, f=family, n=n: query_set(s, d, f, n)), set_sql(n) if family == "trade" else None
     out["set_trade_200"] = (lambda s, d: query_set(s, d, "trade", 200)), set_sql(200)
-    out["set_trade_20_sequential"] = (lambda s, d: query_set_sequential(s, d, "trade", 20)), set_sql(20)
+    out["set_trade_20_sequential"] = (lambda s, d: query_set(s, d, "trade", 20, mode="sequential")), set_sql(20)
+    for family, n in [*product(("trade", "flatrows", "catalog", "pages"), (20, 40, 80)), ("trade", 200)]:
+        out[f"set_{family}_{n}_tests"] = (lambda s, d, f=family, n=n: query_set(s, d, f, n, P_TEST)), set_tests_sql(n, P_TEST) if family == "trade" else None
+    for family in ("trade", "flatrows", "catalog", "pages"):
+        out[f"set_{family}_20_tests_sequential"] = (lambda s, d, f=family: query_set(s, d, f, 20, P_TEST, "sequential")), set_tests_sql(20, P_TEST) if family == "trade" else None
     for family in ("trade", "catalog", "pages", "feed", "library"):
         g = B.grammar(family)
         out[f"grammar_edges_{family}"] = _edges(read_dtd(_dtd(g), g.root)), _edges_sql(g)

@@ -31,6 +31,26 @@ def test_query_equals_its_sql(spark, db, name):
     assert rows(df, cols) == want
 
 
+@pytest.mark.parametrize("name", ["set_trade_20_tests", "set_trade_80_tests"])
+def test_sets_with_predicates_equal_their_sql(spark, db, name):
+    import __spark_entry__ as e
+
+    got = {(r["query"], r["matches"]) for r in e.queries()[name](spark, DATA).collect()}
+    plain = {(r["query"], r["matches"]) for r in e.queries()[name.removesuffix("_tests")](spark, DATA).collect()}
+    assert got == set(db.execute(e.oracle_sql()[name]).fetchall()) and len(got - plain) > 5
+
+
+@pytest.mark.parametrize("family", ["flatrows", "catalog", "pages"])
+def test_sets_with_predicates_equal_the_sequential_engine(spark, family):
+    from nestpath.operators.paths import generate
+    from nestpath.plans.paths_catalogue import P_TEST, query_set
+    from nestpath.sources.builders import grammar
+
+    counts = lambda mode: {(r["query"], r["matches"]) for r in query_set(spark, DATA, family, 20, P_TEST, mode).collect()}
+    assert sum("[" in q for q in generate(grammar(family), 20, 20, p_test=P_TEST)) > 0
+    assert counts("auto") == counts("sequential")
+
+
 def test_recursive_pages(spark):
     import __spark_entry__ as e
 
