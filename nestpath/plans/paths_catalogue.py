@@ -18,6 +18,7 @@ from nestpath.sources import builders as B
 
 TAGS_A_CHUNK = 24
 P_TEST = 0.2
+COPIES = (2, 4, 8)
 FRAGMENTS = {"trade": B.trade, "catalog": B.catalog, "flatrows": B.flatrows}
 DOCUMENTS = {"pages": B.pages, "library": B.library, "feed": B.feed, "dialogue": B.dialogue, "vectors": B.vectors, "pages_recursive": lambda s, d: B.pages(s, d, "pop_to_match")}
 
@@ -96,6 +97,13 @@ def answer(spark: SparkSession, sf_dir: str, name: str, mode: str | Mode = "auto
     return found.groupBy(by).agg(F.count("*").alias("matches"))
 
 
+def replicated(spark: SparkSession, sf_dir: str, name: str, copies: int) -> DataFrame:
+    """A catalog query over a document that holds every record so many times, in so many times the chunks."""
+    n = copies * max(8, spark.sparkContext.defaultParallelism)
+    found = PathEngine([WORKLOADS[name][1]], B.grammar("catalog")).matches(B.fragment_chunks(B.catalog(spark, sf_dir, copies), n))
+    return found.groupBy("value").agg(F.count("*").alias("matches"))
+
+
 def spec(keep: float, seed: int = 1):
     return lambda s, d, n: answer(s, d, n, "speculative", degrade(B.grammar(WORKLOADS[n][0]), keep, seed))
 
@@ -284,6 +292,8 @@ def path_queries() -> dict:
     for n in ("ns4", "dp4", "xm3", "li2"):
         for m, f in ENGINES.items():
             out[f"{n}_{m}"] = (lambda s, d, n=n, f=f: f(s, d, n)), SQL[n]
+    for n, k in product(("dp1", "dp3", "dp4"), COPIES):
+        out[f"{n}_replicated_{k}"] = (lambda s, d, n=n, k=k: replicated(s, d, n, k)), f"SELECT value, matches * {k} AS matches FROM ({SQL[n]})"
     for m, f in ABLATIONS.items():
         out[f"ns4_{m}"] = (lambda s, d, f=f: f(s, d, "ns4")), SQL["ns4"]
     fold = lambda n, q: lambda s, d: baselines.jvm_fold(DOCUMENTS[WORKLOADS[n][0]](s, d), Dfa(parse(q))).where("matches > 0")

@@ -51,6 +51,24 @@ def test_sets_with_predicates_equal_the_sequential_engine(spark, family):
     assert counts("auto") == counts("sequential")
 
 
+@pytest.mark.parametrize("name", ["dp1", "dp4"])
+def test_replicated_catalog_counts_are_multiples(spark, db, name):
+    import __spark_entry__ as e
+
+    counts = lambda n: {r["value"]: r["matches"] for r in e.queries()[n](spark, DATA).collect()}
+    many = counts(f"{name}_replicated_4")
+    assert many == {v: 4 * m for v, m in counts(name).items()} == dict(db.execute(e.oracle_sql()[f"{name}_replicated_4"]).fetchall())
+
+
+def test_bench_runs_over_core_counts(monkeypatch):
+    import bench
+
+    monkeypatch.setattr(bench, "measured", lambda sf_dir, cpus, names, runs: {n: 8.0 / cpus if n == "ns4" else 8.0 for n in names})
+    got = bench.scaling("/root/testdata/sf0.001", [1, 2, 4], ("ns4", "ns4_sequential"))
+    assert [r["cpus"] for r in got] == [1, 2, 4] and [r["speedup"] for r in got] == [{"ns4": k, "ns4_sequential": 1.0} for k in (1.0, 2.0, 4.0)]
+    assert [r["over_sequential"] for r in got] == [{"ns4": k} for k in (1.0, 2.0, 4.0)]
+
+
 def test_recursive_pages(spark):
     import __spark_entry__ as e
 
