@@ -40,9 +40,12 @@ def materialize(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
     return out
 
 
-def release(table: DataFrame) -> None:
-    """Delete a table of materialize() that no later frame reads."""
-    drop(table.sparkSession, table.scratch_path)
+def release(*tables: DataFrame) -> None:
+    """Delete tables of materialize() that no later frame reads; other frames are left alone."""
+    for table in tables:
+        path = getattr(table, "scratch_path", None)
+        if isinstance(path, str):
+            drop(table.sparkSession, path)
 
 
 def drop(spark: SparkSession, path: str) -> None:
