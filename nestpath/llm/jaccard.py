@@ -7,11 +7,12 @@ p - a/4 parts, so they must share one of the first a/4 + 1 parts of each, in any
 number and bits alone. The order takes parts with many set bits first, which chance agreement hardly ever meets.
 Both bounds also hold for what is left of the sets when any fixed set of shingles is taken out of all of them.
 
-Documents that meet in a part are not paired with each other but with the first of them; pairs whose whole sketches
-lie near enough are verified on whole sets, and links make components. Where documents of different components still meet in a part, their whole
-sketches are compared with each other in blocks and only near ones become pairs. The documents of parts where more
-than CROWD meet, which passages common to unrelated texts bring together, are sketched anew without the shingles
-that more than CROWD components hold, and meet again. So groups of copies cost a pair a document, and no link
+Keys travel packed, a few bytes each, and once for each block of rows that shares them. Documents that meet in a part
+are not paired with each other but with the first of them; pairs whose whole sketches lie near enough are verified
+on whole sets, and links make components. Where documents of different components still meet, their whole sketches
+are compared with each other in blocks and only near ones become pairs. The documents of leads that more than CROWD
+meet, which passages common to unrelated texts bring together, are sketched anew without the shingles that more
+than CROWD components hold, and meet again. So groups of copies cost a pair a document, and no link
 between different texts is lost.
 """
 
@@ -19,7 +20,8 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark import TaskContext
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nestpath.plans.scratch import materialize, release, ship_package
@@ -30,7 +32,9 @@ WORDS, PERCENT = 5, 80
 BAND_RATIO = 1.6
 LEAST_PARTS, PART_BITS = 64, 20
 CROWD, BLOCK = 1 << 14, 1 << 12
-NEAREST_ROUNDS = 1
+BLOCK_ROWS, BLOCK_KEYS = 1 << 15, 1 << 21  # rows of a task whose keys are sent together; a row's place takes two bytes
+KEY_BITS, BUCKET_BYTES, LIST_ROWS = 48, 32 << 20, 1 << 16
+SIEVE = 1 << 20
 BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, so that it has an inverse modulo 2**64
 BLOCK_BYTES = 1 << 20
 _SPACE = np.zeros(256, bool)
@@ -172,78 +176,140 @@ def digest(hashes: np.ndarray) -> bytes:
     return np.array(sums, "<u8").tobytes()
 
 
-SKETCHED = "doc long, n int, sketch binary, digest binary, keys array<long>, met_keys array<long>, met_docs array<long>, met_ns array<int>"
+FOUND = "row long, doc long, n int, sketch binary, digest binary, bucket int, blob binary, lead long, members array<long>"
+_FOUND = pa.schema([("row", pa.int64()), ("doc", pa.int64()), ("n", pa.int32()), ("sketch", pa.binary()), ("digest", pa.binary()), ("bucket", pa.int32()), ("blob", pa.binary()), ("lead", pa.int64()), ("members", pa.list_(pa.int64()))])
 
 
-def _ragged(values: np.ndarray, owner: np.ndarray, rows: int, kind) -> pa.Array:
-    """A list array: values grouped by their (ascending) owner row."""
-    offsets = np.searchsorted(owner, np.arange(rows + 1)).astype(np.int32)
-    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values, kind))
+def _part(rows: int, **columns) -> pa.RecordBatch:
+    """Rows of FOUND with some columns, the others null."""
+    return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(rows, f.type) for f in _FOUND], schema=_FOUND)
 
 
-def _meeting_batch(ids: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray]) -> pa.RecordBatch:
-    """SKETCHED rows of documents in order of id: of the documents that share a key only the first sends it on."""
-    keys = [part_keys(s, n) for s, n in zip(sets, sizes.tolist(), strict=True)]
-    owner = np.repeat(np.arange(len(ids)), [len(k) for k in keys])
-    key = np.concatenate([*keys, np.zeros(0, np.int64)])
-    _, first, back = np.unique(key, return_index=True, return_inverse=True)
-    lead = owner[first[back]] if len(key) else owner
-    own, n = lead == owner, len(ids)
-    far, met = ~own, lead[~own]
-    return pa.RecordBatch.from_arrays(
-        [pa.array(ids), pa.array(sizes), pa.array([sketch(x) for x in sets], pa.binary()), pa.array([digest(x) for x in sets], pa.binary()), _ragged(key[own], owner[own], n, pa.int64()), _ragged(key[far], owner[far], n, pa.int64()), _ragged(ids[met], owner[far], n, pa.int64()), _ragged(sizes[met], owner[far], n, pa.int32())],
-        names=[x.split()[0] for x in SKETCHED.split(", ")],
-    )
+def _groups(key: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """(place of each key's first row in the order returned, that order, the distinct row lists of keys with several)."""
+    order = np.lexsort((row, key))
+    key, row = key[order], row[order]
+    first = np.flatnonzero(np.diff(key, prepend=~key[:1]))
+    size = np.diff(np.append(first, len(key)))
+    many = np.flatnonzero(size > 1)
+    if not len(many):
+        return first, order, []
+    told = np.add.reduceat(mix(row.view(np.uint64) * BASE + np.uint64(1)), first)[many]
+    _, kept = np.unique(np.stack([told, size[many].astype(np.uint64)]), axis=1, return_index=True)
+    return first, order, [row[first[g] : first[g] + size[g]] for g in many[np.sort(kept)].tolist()]
 
 
-def sketched(docs: DataFrame) -> DataFrame:
-    """SKETCHED rows: keys under which a document is the first of its batch, and for other keys the first that it met."""
+def _pack(key: np.ndarray, row: np.ndarray, base: int) -> bytes:
+    """Ascending keys as byte planes of the steps between them, with rows of one block as two bytes each."""
+    step = np.diff(key >> np.uint64(64 - KEY_BITS), prepend=np.uint64(0)).astype("<u8")
+    planes = step.view(np.uint8).reshape(-1, 8)[:, : KEY_BITS // 8].T.tobytes()
+    return np.array([base, len(key)], "<i8").tobytes() + planes + (row - base).astype("<u2").view(np.uint8).reshape(-1, 2).T.tobytes()
+
+
+def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    base, n = np.frombuffer(blob, "<i8", 2)
+    wide = np.zeros((n, 8), np.uint8)
+    wide[:, : KEY_BITS // 8] = np.frombuffer(blob, np.uint8, n * KEY_BITS // 8, 16).reshape(-1, n).T
+    row = np.frombuffer(blob, np.uint8, 2 * n, 16 + n * KEY_BITS // 8).reshape(2, n).T.copy().view("<u2")[:, 0]
+    return np.cumsum(wide.view("<u8")[:, 0], dtype=np.uint64), base + row.astype(np.int64)
+
+
+class _Block:
+    """Sets of consecutive rows of a task: their keys go out packed by bucket, each key with its first row alone."""
+
+    def __init__(self, buckets: int):
+        self.buckets, self.keys, self.rows, self.size = buckets, [], [], 0
+
+    def add(self, row: int, keys: np.ndarray) -> None:
+        self.keys.append(keys.view(np.uint64))
+        self.rows.append(row)
+        self.size += len(keys)
+
+    @property
+    def full(self) -> bool:
+        return self.size > BLOCK_KEYS or len(self.rows) >= BLOCK_ROWS
+
+    def batches(self):
+        if self.size:
+            key, row = np.concatenate(self.keys), np.repeat(np.array(self.rows, np.int64), [len(k) for k in self.keys])
+            first, order, lists = _groups(key, row)
+            key, row = key[order[first]], row[order[first]]
+            edge = np.searchsorted((key >> np.uint64(32)) * np.uint64(self.buckets) >> np.uint64(32), np.arange(self.buckets + 1))
+            some = [b for b in range(self.buckets) if edge[b] < edge[b + 1]]
+            yield _part(len(some), bucket=some, blob=[_pack(key[edge[b] : edge[b + 1]], row[edge[b] : edge[b + 1]], self.rows[0]) for b in some])
+            if lists:
+                yield _part(len(lists), lead=[int(m[0]) for m in lists], members=[m[1:] for m in lists])
+        self.keys, self.rows, self.size = [], [], 0
+
+
+def sketched(docs: DataFrame, buckets: int) -> DataFrame:
+    """FOUND rows of (doc, text): a sketch a row, keys packed by bucket, and lists of rows of one block that meet.
+
+    Rows are numbered by task and place; a row of a null id has its size and no keys.
+    """
 
     def run(batches):
+        row, block = TaskContext.get().partitionId() << 33, _Block(buckets)
         for batch in batches:
             for lo in range(0, batch.num_rows, 4096):
-                ids = batch.column(0)[lo : lo + 4096].to_numpy(zero_copy_only=False).astype(np.int64)
-                order = np.argsort(ids, kind="stable")
-                texts = batch.column(1)[lo : lo + 4096].to_pylist()
-                sets = shingle_sets([texts[i] for i in order])
-                yield _meeting_batch(ids[order], np.array([len(x) for x in sets], np.int32), sets)
+                part = batch.slice(lo, 4096)
+                sets, ids = shingle_sets(part.column(1).to_pylist()), part.column(0).to_pylist()
+                yield _part(len(sets), row=np.arange(row, row + len(sets)), doc=ids, n=[len(x) for x in sets], sketch=[sketch(x) for x in sets], digest=[digest(x) for x in sets])
+                for i, x in zip(ids, sets, strict=True):
+                    if i is not None and len(x):
+                        block.add(row, part_keys(x))
+                    row += 1
+                    if block.full:
+                        yield from block.batches()
+        yield from block.batches()
 
-    return docs.select("doc", "text").mapInArrow(run, SKETCHED)
+    return docs.select("doc", "text").mapInArrow(run, FOUND)
 
 
-def sketched_sets(sets: DataFrame) -> DataFrame:
-    """SKETCHED rows of (doc, n, hs array<long>), a document's remaining shingles."""
+def rekeyed(sets: DataFrame, buckets: int) -> DataFrame:
+    """FOUND rows without sketches of (row, n, hs array<long>), a row's remaining shingles."""
 
     def run(batches):
+        block = _Block(buckets)
         for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            order = np.argsort(ids, kind="stable")
-            hs = [np.sort(np.array(x, np.int64).view(np.uint64)) for x in batch.column(2).to_pylist()]
-            yield _meeting_batch(ids[order], batch.column(1).to_numpy(zero_copy_only=False).astype(np.int32)[order], [hs[i] for i in order])
+            order = np.argsort(batch.column(0).to_numpy(), kind="stable")
+            rows, sizes, hs = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()
+            for i in order.tolist():
+                if block.rows and rows[i] - block.rows[0] >= BLOCK_ROWS:
+                    yield from block.batches()
+                block.add(rows[i], part_keys(np.sort(np.array(hs[i], np.int64).view(np.uint64)), sizes[i]))
+                if block.full:
+                    yield from block.batches()
+            yield from block.batches()
 
-    return sets.select("doc", "n", "hs").mapInArrow(run, SKETCHED)
+    return sets.select("row", "n", "hs").mapInArrow(run, FOUND)
 
 
 def meetings(found: DataFrame) -> DataFrame:
-    """(key, doc, n, lead, lead_n), a row for each document and key that it shares with an earlier one: written."""
-    own = found.select(F.explode("keys").alias("key"), "doc", "n")
-    in_order = Window.partitionBy("key").orderBy("doc").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    own = own.withColumn("first", F.first(F.struct("doc", "n")).over(in_order)).where("first.doc <> doc")
-    own = own.select("key", "doc", "n", F.col("first.doc").alias("lead"), F.col("first.n").alias("lead_n"))
-    met = found.where(F.size("met_keys") > 0).select(F.explode(F.arrays_zip("met_keys", "met_docs", "met_ns")).alias("m"), "doc", "n")
-    met = met.select(F.col("m.met_keys").alias("key"), "doc", "n", F.col("m.met_docs").alias("lead"), F.col("m.met_ns").alias("lead_n"))
-    return materialize(own.unionAll(met), "meetings")
+    """(gid, lead, members array<long>) of rows that meet in a key of different blocks, lead the first: written.
 
+    A key that many rows share has reached its bucket once a block; keys that bring the same rows together give
+    one list, in pieces of LIST_ROWS that share a gid.
+    """
+
+    def run(key, table):
+        parts = [_unpack(x.as_py()) for x in table.column("blob")]
+        _, _, lists = _groups(np.concatenate([k for k, _ in parts]), np.concatenate([r for _, r in parts]))
+        rows = [(g, int(m[0]), m[at : at + LIST_ROWS]) for g, m in enumerate(lists) for at in range(1, len(m), LIST_ROWS)]
+        gid = (np.array([g for g, _, _ in rows], np.int64) << 24) + key[0].as_py()
+        return pa.table({"gid": pa.array(gid, pa.int64()), "lead": pa.array([x for _, x, _ in rows], pa.int64()), "members": pa.array([m for _, _, m in rows], pa.list_(pa.int64()))})
 
-def met_pairs(met: DataFrame) -> DataFrame:
-    """(lead, lead_n, doc, n): each pair that meets, once: written."""
-    return materialize(met.where("lead <> doc").select("lead", "lead_n", "doc", "n").distinct(), "met-pairs")
+    blobs = found.where("blob is not null").select("bucket", "blob")
+    return materialize(blobs.groupBy("bucket").applyInArrow(run, "gid long, lead long, members array<long>"), "meetings")
 
 
-def stars(pairs: DataFrame, known: DataFrame) -> DataFrame:
-    """Pairs of documents with the lead of a key they share, where sketches allow a link."""
-    pairs = pairs.where(fits(F.col("n"), F.col("lead_n"))).select(F.least("lead", "doc").alias("a"), F.greatest("lead", "doc").alias("b")).distinct()
-    return materialize(near(pairs, known), "stars")
+def met_pairs(*lists: DataFrame) -> DataFrame:
+    """(a, b), a < b: each lead with each row that meets it, once: written."""
+    out = None
+    for x in lists:
+        part = x.select(F.col("lead").alias("a"), F.explode("members").alias("b"))
+        out = part if out is None else out.unionAll(part)
+    return materialize(out.distinct(), "met-pairs")
 
 
 def fits(a, b):
@@ -251,31 +317,48 @@ def fits(a, b):
     return (F.least(a, b) * 100).cast("long") >= F.greatest(a, b).cast("long") * PERCENT
 
 
+def sifted(big: DataFrame, of: str, few: DataFrame, by: str) -> DataFrame:
+    """Rows of big that may be among few: those whose key falls into one of SIEVE classes that few's keys need.
+
+    What is sent to all are class numbers, SIEVE at most; a later join leaves no false row.
+    """
+    sieve = lambda c: F.pmod(F.xxhash64(F.col(c)), F.lit(SIEVE)).cast("int")
+    return big.withColumn("sieve", sieve(of)).join(F.broadcast(few.select(sieve(by).alias("sieve")).distinct()), "sieve", "left_semi").drop("sieve")
+
+
 def near(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
-    """The pairs (a, b, same) that sizes and sketches allow to be linked; same: their sets are equal."""
+    """The pairs (a, b) that sizes and sketches allow to be linked: written.
+
+    Sizes go first; only the rows of pairs that these leave open send their sketches.
+    """
 
     def run(batches):
         for batch in (whole.slice(lo, 512) for whole in batches for lo in range(0, whole.num_rows, 512)):
-            same, na, nb, sa, sb = (c.to_pylist() for c in batch.columns[2:])
-            keep = [e or (100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for e, m, n, x, y in zip(same, na, nb, sa, sb, strict=True)]
-            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:3]], names=["a", "b", "same"])
+            na, nb, sa, sb = (c.to_pylist() for c in batch.columns[2:])
+            keep = [(100 + PERCENT) * hamming(x, y) <= (100 - PERCENT) * (m + n) for m, n, x, y in zip(na, nb, sa, sb, strict=True)]
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
 
-    of = lambda end: sketches.select(F.col("doc").alias(end), F.col("n").alias(f"n{end}"), F.col("sketch").alias(f"s{end}"), F.col("digest").alias(f"d{end}"))
-    both = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").where(fits(F.col("na"), F.col("nb")))
-    return both.withColumn("same", F.expr("na = nb and da = db")).select("a", "b", "same", "na", "nb", F.expr("if(same, null, sa)").alias("sa"), F.expr("if(same, null, sb)").alias("sb")).mapInArrow(run, "a long, b long, same boolean")
+    of = lambda end, frame, c: frame.select(F.col("row").alias(end), F.col(c).alias(c[0] + end))
+    sized = pairs.join(of("b", sketches, "n"), "b").join(of("a", sketches, "n"), "a").where(fits(F.col("na"), F.col("nb")))
+    sized = materialize(sized.select("a", "b", "na", "nb"), "sized-pairs")
+    ends = materialize(sized.select(F.explode(F.array("a", "b")).alias("end")).distinct(), "ends")
+    some = sifted(sketches.select("row", "sketch"), "row", ends, "end")
+    both = sized.join(of("b", some, "sketch"), "b").join(of("a", some, "sketch"), "a").select("a", "b", "na", "nb", "sa", "sb")
+    out = materialize(both.mapInArrow(run, "a long, b long"), "near-pairs")
+    release(sized, ends)
+    return out
 
 
-def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose whole shingle sets are linked; only texts of pairs that are not the same are hashed again."""
-    equal = None
-    if "same" in pairs.columns:
-        equal, pairs = pairs.where("same").select("a", "b"), pairs.where("not same")
+def verified(pairs: DataFrame, sketches: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose whole shingle sets are linked; their texts are found by id and told apart by digest. Written."""
 
     def hash_sets(batches):
         for batch in batches:
             for lo in range(0, batch.num_rows, 1024):
-                found = shingle_sets(batch.column(1)[lo : lo + 1024].to_pylist())
-                yield pa.RecordBatch.from_arrays([batch.column(0)[lo : lo + 1024], pa.array([x.astype("<u8").tobytes() for x in found], pa.binary())], names=["doc", "h"])
+                part = batch.slice(lo, 1024)
+                found = shingle_sets(part.column(1).to_pylist())
+                keep = pa.array([digest(x) == d for x, d in zip(found, part.column(2).to_pylist(), strict=True)], pa.bool_())
+                yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), pa.array([x.astype("<u8").tobytes() for x in found], pa.binary()).filter(keep)], names=["row", "h"])
 
     def run(batches):
         for batch in batches:
@@ -289,84 +372,108 @@ def verified(pairs: DataFrame, rows: DataFrame) -> DataFrame:
                 keep.append(100 * both >= PERCENT * (len(x) + len(y) - both) and both > 0)
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(keep, pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
 
-    ends = pairs.select(F.col("a").alias("doc")).unionAll(pairs.select(F.col("b").alias("doc"))).distinct()
-    sets = rows.join(ends, "doc", "left_semi").dropDuplicates(["doc"]).select("doc", "text").mapInArrow(hash_sets, "doc long, h binary")
-    sets = materialize(sets, "shingle-sets")
-    of = lambda end: sets.select(F.col("doc").alias(end), F.col("h").alias(f"h{end}"))
-    links = pairs.select("a", "b").join(of("b"), "b").join(of("a"), "a").select("a", "b", "ha", "hb").mapInArrow(run, "a long, b long")
-    links = materialize(links if equal is None else links.unionAll(equal), "links")
-    release(sets)
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("row")).distinct()
+    ends = materialize(ends.join(sketches.select("row", "doc", "digest"), "row"), "ends")
+    some = sifted(texts, "doc", ends, "doc").join(ends, "doc").select("row", "text", "digest")
+    sets = some.mapInArrow(hash_sets, "row long, h binary").dropDuplicates(["row"])
+    of = lambda end: sets.select(F.col("row").alias(end), F.col("h").alias(f"h{end}"))
+    links = materialize(pairs.join(of("b"), "b").join(of("a"), "a").select("a", "b", "ha", "hb").mapInArrow(run, "a long, b long"), "links")
+    release(ends, pairs)
     return links
 
 
+def alike(rows: DataFrame, by: str) -> DataFrame:
+    """(a, b): rows that share a value with the first row that has it: written. Counted before they meet by value."""
+    first = rows.groupBy(by).agg(F.min("row").alias("a"), F.count("*").alias("k")).where("k > 1").select(by, "a")
+    return materialize(rows.join(first, by).where("row <> a").select("a", F.col("row").alias("b")), f"same-{by}")
+
+
 def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row.
 
     Null and empty texts have no shingles and meet nobody. Texts of fewer than five words are one shingle. Rows
-    that repeat an id and its text share a component; a null id keeps a null component. No rows give no rows.
+    that repeat an id are one document, linked by any of its texts; each shows the size of its own. A null id keeps
+    a null component and links nothing. No rows give no rows.
     """
-    ship_package(docs.sparkSession)
-    whole = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
-    rows = whole.where("doc is not null")
-    found = materialize(sketched(rows), "keys")
-    sketches = materialize(found.select("doc", "n", "sketch", "digest"), "sketches")
+    spark = docs.sparkSession
+    ship_package(spark)
+    texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
+    size = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    buckets = max(spark.sparkContext.defaultParallelism, -(-size // BUCKET_BYTES))
+    found = materialize(sketched(texts, buckets), "sketches")
+    sketches = found.where("row is not null").select("row", "doc", "n", "sketch", "digest")
+    named = sketches.where("doc is not null")
+    near_by = found.where("lead is not null").select("lead", "members")
     met = meetings(found)
-    release(found)
-    docs_met = met.select("doc").unionAll(met.select(F.col("lead").alias("doc"))).distinct()
-    labels = materialize(docs_met.select("doc", F.col("doc").alias("comp")), "labels")
-    known = sketches.dropDuplicates(["doc"])
-    pairs = met_pairs(met)
-    tried = stars(pairs, known)
-    labels = extend(labels, verified(tried, rows))
-    mixed = mixed_keys(met, pairs, labels, known)
-    labels = settle(mixed.where(F.col("m") <= CROWD), labels, rows)
-    crowded = materialize(mixed.where(F.col("m") > CROWD).select("doc", "n").distinct().join(labels, "doc"), "crowded")
+    tried = met_pairs(met, near_by)
+    # Rows of one set are linked to its first row, which then stands for them; so are rows of one id.
+    twins, repeated = alike(named.where("n > 0").select("row", "digest"), "digest"), alike(named.select("row", "doc"), "doc")
+    labels = tried.unionAll(twins).unionAll(repeated).select(F.explode(F.array("a", "b")).alias("doc")).distinct()
+    labels = extend(materialize(labels.select("doc", F.col("doc").alias("comp")), "labels"), twins.unionAll(repeated))
+    heads = twins.select(F.col("b").alias("row"), F.col("a").alias("head"))
+    stands = lambda end: heads.select(F.col("row").alias(end), F.col("head").alias(f"h{end}"))
+    single = tried.join(stands("a"), "a", "left").join(stands("b"), "b", "left").select(F.coalesce("ha", "a").alias("x"), F.coalesce("hb", "b").alias("y"))
+    single = single.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    labels = extend(labels, verified(near(single, named), named, texts))
+    mixed = mixed_lists(met, near_by, tried, labels, named, heads)
+    labels = settle(mixed.where(F.col("m") <= CROWD), labels, named, texts)
+    crowded = materialize(mixed.where(F.col("m") > CROWD).select("row", "n").distinct().join(labels.withColumnRenamed("doc", "row"), "row"), "crowded")
     if not crowded.isEmpty():
-        found = materialize(sketched_sets(without_common(crowded, rows)), "keys")
-        met = meetings(found)
-        release(found)
-        pairs = met_pairs(met)
-        labels = extend(labels, verified(stars(pairs, known).join(tried, ["a", "b"], "left_anti"), rows))
-        labels = settle(mixed_keys(met, pairs, labels, known), labels, rows)
-    sizes = sketches.select("doc", F.col("n").cast("long").alias("n_shingles"))
-    out = sizes.join(labels, "doc", "left").select(F.col("doc").alias("doc_id"), "n_shingles", F.coalesce("comp", "doc").alias("component_id"))
-    nameless = sketched(whole.where("doc is null").withColumn("doc", F.lit(0).cast("long")))
-    return out.unionAll(nameless.select(F.lit(None).cast("long"), F.col("n").cast("long"), F.lit(None).cast("long")))
-
-
-def settle(members: DataFrame, labels: DataFrame, rows: DataFrame) -> DataFrame:
-    """labels after all links among documents of different components that meet in a group.
-
-    First each document tries the nearest one of another component, while that unites any and for NEAREST_ROUNDS at
-    most; whatever is near and still apart then is tried in full.
+        again = materialize(rekeyed(without_common(crowded, named, texts), buckets), "sketches")
+        near_again = again.where("lead is not null").select("lead", "members")
+        met_again = meetings(again)
+        pairs = met_pairs(met_again, near_again)
+        labels = extend(labels, verified(near(pairs.join(tried, ["a", "b"], "left_anti"), named), named, texts))
+        labels = settle(mixed_lists(met_again, near_again, pairs, labels, named, heads), labels, named, texts)
+        release(again, met_again, pairs)
+    release(met, tried, twins, repeated, mixed, crowded)
+    least = labels.join(named.select(F.col("row").alias("doc"), F.col("doc").alias("id")), "doc").groupBy("comp").agg(F.min("id").alias("least"))
+    of_row = labels.join(least, "comp").select(F.col("doc").alias("row"), "least")
+    out = sketches.select("row", "doc", F.col("n").cast("long").alias("n_shingles")).join(of_row, "row", "left")
+    return out.select(F.col("doc").alias("doc_id"), "n_shingles", F.coalesce("least", "doc").alias("component_id"))
+
+
+def settle(members: DataFrame, labels: DataFrame, named: DataFrame, texts: DataFrame) -> DataFrame:
+    """labels after all links among rows of different components that meet in a list.
+
+    First each row tries the nearest one of another component; whatever is near and still apart then is tried in full.
     """
-    for k in range(NEAREST_ROUNDS + 1):
-        full = k == NEAREST_ROUNDS
-        pairs = materialize(compared(members.drop("comp").join(labels, "doc"), full), "pairs")
+    for full in (False, True):
+        pairs = materialize(compared(members.drop("comp").join(labels.withColumnRenamed("doc", "row"), "row"), full), "pairs")
         if pairs.isEmpty():
             return labels
-        before, labels = labels, extend(labels, verified(pairs, rows))
-        if not full and before is labels:
-            pairs = materialize(compared(members.drop("comp").join(labels, "doc"), True).join(pairs, ["a", "b"], "left_anti"), "pairs")
-            return labels if pairs.isEmpty() else extend(labels, verified(pairs, rows))
+        labels = extend(labels, verified(pairs, named, texts))
     return labels
 
 
-def mixed_keys(met: DataFrame, pairs: DataFrame, labels: DataFrame, known: DataFrame) -> DataFrame:
-    """(lead, m, doc, n, comp, sketch): documents of keys at which components still meet, by the first document there.
+def mixed_lists(met: DataFrame, near_by: DataFrame, pairs: DataFrame, labels: DataFrame, named: DataFrame, heads: DataFrame) -> DataFrame:
+    """(lead, m, row, n, comp, sketch): rows of lists in which components still meet, by lead: written.
 
-    The pairs of a key join all of its documents, so a key is mixed when one of its pairs is. Keys with one lead
-    mostly bring the same documents together, so they are compared as one group, once.
+    The pairs of a list join all of its rows, so a list is mixed when one of its pairs is. A row of a list stands
+    for the rows of its own block that met it, so these join the list; rows of one set leave their first alone in it.
+    Lists of one lead mostly bring the same rows together and are compared as one, once.
     """
     of = lambda end: labels.select(F.col("doc").alias(end), F.col("comp").alias(f"c_{end}"))
-    crossing = materialize(pairs.select("lead", "doc").join(of("doc"), "doc").join(of("lead"), "lead").where("c_lead <> c_doc").select("lead", "doc"), "crossing")
-    keys = materialize(met.select("key", "doc", "lead").join(crossing, ["lead", "doc"], "left_semi").select("key").distinct(), "crossing-keys")
-    at_keys = materialize(met.select("key", "doc", "lead").join(keys, "key", "left_semi"), "at-crossing-keys")
-    members = at_keys.select("key", "doc").unionAll(at_keys.select("key", F.col("lead").alias("doc"))).distinct()
-    leads = members.groupBy("key").agg(F.count("*").alias("m"), F.min("doc").alias("lead")).where("m > 2").select("key", "lead")
-    members = materialize(members.join(leads, "key").select("lead", "doc").distinct(), "mixed-members")
-    sizes = members.groupBy("lead").agg(F.count("*").alias("m"))
-    return materialize(members.join(sizes, "lead").join(labels, "doc").join(known, "doc").select("lead", "m", "doc", "n", "comp", "sketch"), "mixed-keys")
+    crossing = pairs.join(of("b"), "b").join(of("a"), "a").where("c_a <> c_b").select("a", "b")
+    crossing = materialize(crossing, "crossing")
+    each = met.select("gid", F.col("lead").alias("a"), F.explode("members").alias("b"))
+    crossed = each.join(crossing, ["a", "b"], "left_semi").select("gid").distinct()
+    inside = near_by.select(F.col("lead").alias("a"), F.explode("members").alias("b")).distinct()
+    at_lists = materialize(each.join(crossed, "gid", "left_semi").select("a", "b").distinct(), "at-mixed-lists")
+    own = inside.join(crossing, ["a", "b"], "left_semi").select("a").distinct()
+    own = inside.join(own, "a", "left_semi")  # lists of one block that are mixed themselves
+    behind = at_lists.select("a", F.col("b").alias("via")).unionAll(at_lists.select("a", F.col("a").alias("via"))).distinct()
+    behind = behind.join(inside.withColumnRenamed("a", "via"), "via").select("a", "b")
+    members = at_lists.unionAll(behind).unionAll(own)
+    members = members.unionAll(members.select("a", F.col("a").alias("b"))).distinct().select(F.col("a").alias("lead"), F.col("b").alias("row"))
+    members = members.join(heads, "row", "left").select("lead", F.coalesce("head", "row").alias("row")).distinct()
+    members = materialize(members, "mixed-members")
+    sizes = members.groupBy("lead").agg(F.count("*").alias("m")).where("m > 1")
+    some = sifted(named.select("row", "n", "sketch"), "row", members, "row")
+    out = members.join(sizes, "lead").join(labels.withColumnRenamed("doc", "row"), "row").join(some, "row").select("lead", "m", "row", "n", "comp", "sketch")
+    out = materialize(out, "mixed-lists")
+    release(crossing, at_lists, members)
+    return out
 
 
 def _nearest(a: np.ndarray, b: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -378,7 +485,7 @@ def _nearest(a: np.ndarray, b: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, n
 
 def _near_in_block(table, full: bool):
     """Pairs (a, b, h) of one block whose components differ and whose sketches allow a link; unless full, a document's nearest."""
-    doc, n, comp, block = (table.column(c).to_numpy().astype(np.int64) for c in ("doc", "n", "comp", "block"))
+    doc, n, comp, block = (table.column(c).to_numpy().astype(np.int64) for c in ("row", "n", "comp", "block"))
     raw = table.column("sketch").to_pylist()
     words = min(len(x) for x in raw) // 8
     bits = np.stack([np.bitwise_xor.reduce(np.frombuffer(x, np.uint64).reshape(-1, words), axis=0) for x in raw])
@@ -406,36 +513,37 @@ def _near_in_block(table, full: bool):
 
 
 def compared(members: DataFrame, full: bool) -> DataFrame:
-    """Pairs (a, b) of documents that meet, from different components and with near sketches, lead by lead in blocks.
+    """Pairs (a, b) of rows that meet, from different components and with near sketches, lead by lead in blocks.
 
     Unless full, only the pair of each b with the nearest a.
     """
     blocks = (F.col("m") / BLOCK).cast("int") + 1
-    rows = members.withColumn("block", F.pmod(F.xxhash64("doc"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    rows = rows.select("doc", "n", "comp", "sketch", "block", "lead", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+    rows = members.withColumn("block", F.pmod(F.xxhash64("row"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    rows = rows.select("row", "n", "comp", "sketch", "block", "lead", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
     found = rows.groupBy("lead", "i", "j").applyInArrow(lambda table: _near_in_block(table, full), "a long, b long, h int")
     if full:
         return found.select("a", "b").distinct()
     return found.groupBy("b").agg(F.min_by("a", F.struct("h", "a")).alias("a")).select("a", "b")
 
 
-def without_common(crowded: DataFrame, rows: DataFrame) -> DataFrame:
-    """(doc, n, hs) of crowded documents (doc, n, comp) without the shingles that more than CROWD components hold."""
+def without_common(crowded: DataFrame, named: DataFrame, texts: DataFrame) -> DataFrame:
+    """(row, n, hs) of crowded rows (row, n, comp) without the shingles that more than CROWD components hold."""
 
     def run(batches):
         for batch in batches:
             for lo in range(0, batch.num_rows, 512):
                 part = batch.slice(lo, 512)
-                sets = shingle_sets(part.column(3).to_pylist())
+                sets = shingle_sets(part.column(4).to_pylist())
+                sets = [x if digest(x) == d else x[:0] for x, d in zip(sets, part.column(3).to_pylist(), strict=True)]
                 at = np.repeat(np.arange(part.num_rows), [len(x) for x in sets])
                 hashes = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
-                yield pa.RecordBatch.from_arrays([*(part.column(c).take(pa.array(at)) for c in (0, 1, 2)), pa.array(hashes)], names=["doc", "n", "comp", "h"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c).take(pa.array(at)) for c in (0, 1, 2)), pa.array(hashes)], names=["row", "n", "comp", "h"])
 
-    texts = rows.dropDuplicates(["doc"]).join(crowded, "doc").select("doc", "n", "comp", "text")
-    each = materialize(texts.mapInArrow(run, "doc long, n int, comp long, h long"), "crowded-shingles")
+    rows = crowded.join(named.select("row", "doc", "digest"), "row").join(texts, "doc").select("row", "n", "comp", "digest", "text")
+    each = materialize(rows.mapInArrow(run, "row long, n int, comp long, h long").distinct(), "crowded-shingles")
     common = each.select("h", "comp").distinct().groupBy("h").agg(F.count("*").alias("m")).where(F.col("m") > CROWD).select("h")
-    left = each.join(common, "h", "left_anti").groupBy("doc").agg(F.collect_list("h").alias("hs"))
-    sets = crowded.select("doc", "n").join(left, "doc", "left").select("doc", "n", F.coalesce("hs", F.array().cast("array<long>")).alias("hs"))
+    left = each.join(common, "h", "left_anti").groupBy("row").agg(F.collect_list("h").alias("hs"))
+    sets = crowded.select("row", "n").join(left, "row", "left").select("row", "n", F.coalesce("hs", F.array().cast("array<long>")).alias("hs"))
     sets = materialize(sets, "uncommon-sets")
     release(each)
     return sets

@@ -266,6 +266,21 @@ def test_near_duplicates_lose_no_link(spark, docs, none, crowd, block, monkeypat
     assert got == plain_components(texts) and jaccard.join(none).count() == 0
 
 
+def test_an_id_with_two_texts_links_through_both(spark):
+    a, b = "one two three four five six seven eight", "red orange yellow green blue indigo violet black white"
+    rows = spark.createDataFrame([(1, a), (1, b), (2, b), (3, "so far away from any other text"), (4, a), (None, a)], "doc_id long, text string")
+    got = sorted(((r["doc_id"], r["component_id"]) for r in jaccard.join(rows).collect()), key=repr)
+    assert got == sorted([(1, 1), (1, 1), (2, 1), (3, 3), (4, 1), (None, None)], key=repr)
+
+
+def test_packed_keys_read_back():
+    rng = np.random.default_rng(5)
+    key = np.unique(rng.integers(0, 1 << 63, 5000).astype(np.uint64) << np.uint64(1))
+    row = (7 << 33) + rng.integers(0, jaccard.BLOCK_ROWS, len(key))
+    k, r = jaccard._unpack(jaccard._pack(key, row, 7 << 33))
+    assert (k == key >> np.uint64(64 - jaccard.KEY_BITS)).all() and (r == row).all()
+
+
 def test_sketch_distance_is_a_lower_bound():
     r = np.random.default_rng(1)
     for n in (1, 5, 60, 700):
