@@ -33,7 +33,7 @@ BAND_RATIO = 1.6
 LEAST_PARTS, PART_BITS = 64, 20
 CROWD, BLOCK = 1 << 14, 1 << 12
 BLOCK_ROWS, BLOCK_KEYS = 1 << 15, 1 << 21  # rows of a task whose keys are sent together; a row's place takes two bytes
-KEY_BITS, BUCKET_BYTES, LIST_ROWS = 48, 32 << 20, 1 << 16
+KEY_BITS, BUCKET_BYTES = 48, 32 << 20
 SIEVE = 1 << 20
 BASE = np.uint64(0x9E3779B97F4A7C15)  # odd, so that it has an inverse modulo 2**64
 BLOCK_BYTES = 1 << 20
@@ -185,18 +185,15 @@ def _part(rows: int, **columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(rows, f.type) for f in _FOUND], schema=_FOUND)
 
 
-def _groups(key: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """(place of each key's first row in the order returned, that order, the distinct row lists of keys with several)."""
+def _groups(key: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(place of each key's first row in the order returned, that order, the distinct pairs of a key's first row and another)."""
     order = np.lexsort((row, key))
     key, row = key[order], row[order]
-    first = np.flatnonzero(np.diff(key, prepend=~key[:1]))
-    size = np.diff(np.append(first, len(key)))
-    many = np.flatnonzero(size > 1)
-    if not len(many):
-        return first, order, []
-    told = np.add.reduceat(mix(row.view(np.uint64) * BASE + np.uint64(1)), first)[many]
-    _, kept = np.unique(np.stack([told, size[many].astype(np.uint64)]), axis=1, return_index=True)
-    return first, order, [row[first[g] : first[g] + size[g]] for g in many[np.sort(kept)].tolist()]
+    new = np.diff(key, prepend=~key[:1]) != 0
+    first = np.flatnonzero(new)
+    lead = row[first[np.cumsum(new) - 1]] if len(row) else row
+    pairs = np.stack([lead, row])[:, lead != row]
+    return first, order, np.unique(pairs, axis=1) if pairs.shape[1] else pairs
 
 
 def _pack(key: np.ndarray, row: np.ndarray, base: int) -> bytes:
@@ -232,13 +229,14 @@ class _Block:
     def batches(self):
         if self.size:
             key, row = np.concatenate(self.keys), np.repeat(np.array(self.rows, np.int64), [len(k) for k in self.keys])
-            first, order, lists = _groups(key, row)
+            first, order, pairs = _groups(key, row)
             key, row = key[order[first]], row[order[first]]
             edge = np.searchsorted((key >> np.uint64(32)) * np.uint64(self.buckets) >> np.uint64(32), np.arange(self.buckets + 1))
             some = [b for b in range(self.buckets) if edge[b] < edge[b + 1]]
             yield _part(len(some), bucket=some, blob=[_pack(key[edge[b] : edge[b + 1]], row[edge[b] : edge[b + 1]], self.rows[0]) for b in some])
-            if lists:
-                yield _part(len(lists), lead=[int(m[0]) for m in lists], members=[m[1:] for m in lists])
+            if pairs.shape[1]:
+                lead, at = np.unique(pairs[0], return_index=True)
+                yield _part(len(lead), lead=lead, members=np.split(pairs[1], at[1:]))
         self.keys, self.rows, self.size = [], [], 0
 
 
@@ -286,30 +284,23 @@ def rekeyed(sets: DataFrame, buckets: int) -> DataFrame:
 
 
 def meetings(found: DataFrame) -> DataFrame:
-    """(gid, lead, members array<long>) of rows that meet in a key of different blocks, lead the first: written.
+    """(a, b): the first row of a key and another that has it, rows of different blocks, once a bucket.
 
-    A key that many rows share has reached its bucket once a block; keys that bring the same rows together give
-    one list, in pieces of LIST_ROWS that share a gid.
+    A key that many rows share has reached its bucket once a block.
     """
 
-    def run(key, table):
+    def run(table):
         parts = [_unpack(x.as_py()) for x in table.column("blob")]
-        _, _, lists = _groups(np.concatenate([k for k, _ in parts]), np.concatenate([r for _, r in parts]))
-        rows = [(g, int(m[0]), m[at : at + LIST_ROWS]) for g, m in enumerate(lists) for at in range(1, len(m), LIST_ROWS)]
-        gid = (np.array([g for g, _, _ in rows], np.int64) << 24) + key[0].as_py()
-        return pa.table({"gid": pa.array(gid, pa.int64()), "lead": pa.array([x for _, x, _ in rows], pa.int64()), "members": pa.array([m for _, _, m in rows], pa.list_(pa.int64()))})
+        _, _, pairs = _groups(np.concatenate([k for k, _ in parts]), np.concatenate([r for _, r in parts]))
+        return pa.table({"a": pa.array(pairs[0], pa.int64()), "b": pa.array(pairs[1], pa.int64())})
 
-    blobs = found.where("blob is not null").select("bucket", "blob")
-    return materialize(blobs.groupBy("bucket").applyInArrow(run, "gid long, lead long, members array<long>"), "meetings")
+    return found.where("blob is not null").select("bucket", "blob").groupBy("bucket").applyInArrow(run, "a long, b long")
 
 
-def met_pairs(*lists: DataFrame) -> DataFrame:
-    """(a, b), a < b: each lead with each row that meets it, once: written."""
-    out = None
-    for x in lists:
-        part = x.select(F.col("lead").alias("a"), F.explode("members").alias("b"))
-        out = part if out is None else out.unionAll(part)
-    return materialize(out.distinct(), "met-pairs")
+def met_pairs(found: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(all pairs of rows that meet, those of them that meet in one block), each once, a < b: written."""
+    inside = materialize(found.where("lead is not null").select(F.col("lead").alias("a"), F.explode("members").alias("b")).distinct(), "block-pairs")
+    return materialize(meetings(found).unionAll(inside).distinct(), "met-pairs"), inside
 
 
 def fits(a, b):
@@ -403,9 +394,7 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     found = materialize(sketched(texts, buckets), "sketches")
     sketches = found.where("row is not null").select("row", "doc", "n", "sketch", "digest")
     named = sketches.where("doc is not null")
-    near_by = found.where("lead is not null").select("lead", "members")
-    met = meetings(found)
-    tried = met_pairs(met, near_by)
+    tried, inside = met_pairs(found)
     # Rows of one set are linked to its first row, which then stands for them; so are rows of one id.
     twins, repeated = alike(named.where("n > 0").select("row", "digest"), "digest"), alike(named.select("row", "doc"), "doc")
     labels = tried.unionAll(twins).unionAll(repeated).select(F.explode(F.array("a", "b")).alias("doc")).distinct()
@@ -415,18 +404,16 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     single = tried.join(stands("a"), "a", "left").join(stands("b"), "b", "left").select(F.coalesce("ha", "a").alias("x"), F.coalesce("hb", "b").alias("y"))
     single = single.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     labels = extend(labels, verified(near(single, named), named, texts))
-    mixed = mixed_lists(met, near_by, tried, labels, named, heads)
+    mixed = mixed_lists(tried, inside, labels, named, heads)
     labels = settle(mixed.where(F.col("m") <= CROWD), labels, named, texts)
     crowded = materialize(mixed.where(F.col("m") > CROWD).select("row", "n").distinct().join(labels.withColumnRenamed("doc", "row"), "row"), "crowded")
     if not crowded.isEmpty():
         again = materialize(rekeyed(without_common(crowded, named, texts), buckets), "sketches")
-        near_again = again.where("lead is not null").select("lead", "members")
-        met_again = meetings(again)
-        pairs = met_pairs(met_again, near_again)
+        pairs, inside_again = met_pairs(again)
         labels = extend(labels, verified(near(pairs.join(tried, ["a", "b"], "left_anti"), named), named, texts))
-        labels = settle(mixed_lists(met_again, near_again, pairs, labels, named, heads), labels, named, texts)
-        release(again, met_again, pairs)
-    release(met, tried, twins, repeated, mixed, crowded)
+        labels = settle(mixed_lists(pairs, inside_again, labels, named, heads), labels, named, texts)
+        release(again, inside_again, pairs)
+    release(inside, tried, twins, repeated, mixed, crowded)
     least = labels.join(named.select(F.col("row").alias("doc"), F.col("doc").alias("id")), "doc").groupBy("comp").agg(F.min("id").alias("least"))
     of_row = labels.join(least, "comp").select(F.col("doc").alias("row"), "least")
     out = sketches.select("row", "doc", F.col("n").cast("long").alias("n_shingles")).join(of_row, "row", "left")
@@ -446,33 +433,27 @@ def settle(members: DataFrame, labels: DataFrame, named: DataFrame, texts: DataF
     return labels
 
 
-def mixed_lists(met: DataFrame, near_by: DataFrame, pairs: DataFrame, labels: DataFrame, named: DataFrame, heads: DataFrame) -> DataFrame:
-    """(lead, m, row, n, comp, sketch): rows of lists in which components still meet, by lead: written.
+def mixed_lists(pairs: DataFrame, inside: DataFrame, labels: DataFrame, named: DataFrame, heads: DataFrame) -> DataFrame:
+    """(lead, m, row, n, comp, sketch): rows that meet one lead, where components still meet there: written.
 
-    The pairs of a list join all of its rows, so a list is mixed when one of its pairs is. A row of a list stands
-    for the rows of its own block that met it, so these join the list; rows of one set leave their first alone in it.
-    Lists of one lead mostly bring the same rows together and are compared as one, once.
+    The pairs of a key join all of its rows: those of a block with their first, and the blocks' firsts with the first
+    of all. Where one of these pairs lies in two components, all rows that meet its lead, and all that meet these in
+    their own block, are compared; rows of one set leave their first alone.
     """
     of = lambda end: labels.select(F.col("doc").alias(end), F.col("comp").alias(f"c_{end}"))
-    crossing = pairs.join(of("b"), "b").join(of("a"), "a").where("c_a <> c_b").select("a", "b")
-    crossing = materialize(crossing, "crossing")
-    each = met.select("gid", F.col("lead").alias("a"), F.explode("members").alias("b"))
-    crossed = each.join(crossing, ["a", "b"], "left_semi").select("gid").distinct()
-    inside = near_by.select(F.col("lead").alias("a"), F.explode("members").alias("b")).distinct()
-    at_lists = materialize(each.join(crossed, "gid", "left_semi").select("a", "b").distinct(), "at-mixed-lists")
-    own = inside.join(crossing, ["a", "b"], "left_semi").select("a").distinct()
-    own = inside.join(own, "a", "left_semi")  # lists of one block that are mixed themselves
-    behind = at_lists.select("a", F.col("b").alias("via")).unionAll(at_lists.select("a", F.col("a").alias("via"))).distinct()
-    behind = behind.join(inside.withColumnRenamed("a", "via"), "via").select("a", "b")
-    members = at_lists.unionAll(behind).unionAll(own)
-    members = members.unionAll(members.select("a", F.col("a").alias("b"))).distinct().select(F.col("a").alias("lead"), F.col("b").alias("row"))
+    crossing = materialize(pairs.join(of("b"), "b").join(of("a"), "a").where("c_a <> c_b").select("a").distinct(), "crossing")
+    above = pairs.join(crossing.withColumnRenamed("a", "b"), "b", "left_semi").select("a")
+    leads = materialize(crossing.unionAll(above).distinct(), "mixed-leads")
+    direct = materialize(pairs.join(leads, "a", "left_semi"), "mixed-pairs")
+    behind = direct.withColumnRenamed("b", "via").join(inside.withColumnRenamed("a", "via"), "via").select("a", "b")
+    members = direct.unionAll(behind).unionAll(leads.select("a", F.col("a").alias("b"))).distinct().select(F.col("a").alias("lead"), F.col("b").alias("row"))
     members = members.join(heads, "row", "left").select("lead", F.coalesce("head", "row").alias("row")).distinct()
     members = materialize(members, "mixed-members")
     sizes = members.groupBy("lead").agg(F.count("*").alias("m")).where("m > 1")
     some = sifted(named.select("row", "n", "sketch"), "row", members, "row")
     out = members.join(sizes, "lead").join(labels.withColumnRenamed("doc", "row"), "row").join(some, "row").select("lead", "m", "row", "n", "comp", "sketch")
     out = materialize(out, "mixed-lists")
-    release(crossing, at_lists, members)
+    release(crossing, leads, direct, members)
     return out
 
 
