@@ -1,4 +1,4 @@
-"""Path queries as column and table functions."""
+"""Path queries as column and table functions, predicates and reverse axes included: each text is a whole document."""
 
 from __future__ import annotations
 
@@ -7,24 +7,31 @@ from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestpath.operators import lex
 from nestpath.operators.engine import PathEngine
-from nestpath.operators.kernel import run
-from nestpath.operators.automaton import START
 
 
 def path_count(payload: Column, query: str) -> Column:
-    """Number of nodes that a predicate-free query selects in a text."""
+    """Number of nodes that a query selects in a text; a null text has none."""
     engine = PathEngine([query])
-    dfa, table, policy = engine.dfa, engine.table, engine.mode.policy
 
     @F.pandas_udf("long")
     def count(texts: pd.Series) -> pd.Series:
-        return texts.map(lambda x: len({o[3] for o in run(lex.markup(x or ""), 0, dfa, table, policy, known=(START, []))[0].outs}))
+        return texts.map(lambda x: len(engine.answers_in(x)))
 
     return count(payload)
 
 
+def path_values(payload: Column, query: str) -> Column:
+    """Texts of the nodes that a query selects, in document order."""
+    engine = PathEngine([query])
+
+    @F.pandas_udf("array<string>")
+    def values(texts: pd.Series) -> pd.Series:
+        return texts.map(lambda x: [v for _, _, v in engine.answers_in(x)])
+
+    return values(payload)
+
+
 def register(spark: SparkSession) -> None:
     """``path_matches(text, query)`` for SQL and LATERAL: a row (pos, value) a match."""
 
@@ -35,8 +42,7 @@ def register(spark: SparkSession) -> None:
         def eval(self, text: str, query: str):
             if query not in self.engines:
                 self.engines[query] = PathEngine([query])
-            e = self.engines[query]
-            for pos, value in sorted({(o[3], o[6]) for o in run(lex.markup(text or ""), 0, e.dfa, e.table, e.mode.policy, known=(START, []))[0].outs}):
+            for _, pos, value in self.engines[query].answers_in(text):
                 yield pos, value
 
     spark.udtf.register("path_matches", F.udtf(PathMatches, returnType=T.StructType().add("pos", "long").add("value", "string")))

@@ -11,12 +11,14 @@ DEAD, START = 0, 1
 class Dfa:
     """States are sets of positions (path, steps matched); 0 is the empty set and 1 the start.
 
-    Rows of the transition table are made when first asked for (``lazy``) or all at once.
+    Rows of the transition table are made when first asked for (``lazy``) or all at once. also: names that get a
+    symbol of their own although no path has them.
     """
 
-    def __init__(self, paths: list[tuple[Step, ...]], lazy: bool = False):
+    def __init__(self, paths: list[tuple[Step, ...]], lazy: bool = False, also: frozenset[str] = frozenset()):
         self.paths = paths
-        self.sigma = frozenset(s.name for p in paths for s in p) - {"*"}
+        self.sigma = frozenset(s.name for p in paths for s in p) - {"*"} | also
+        self.symbol = {t: i + 1 for i, t in enumerate(sorted(self.sigma))}  # 0: any other
         self.sets: list[frozenset] = [frozenset(), frozenset((i, 0) for i in range(len(paths)))]
         self.number = {s: i for i, s in enumerate(self.sets)}
         self.rows: list[dict[str, int]] = [{}, {}]
@@ -49,10 +51,13 @@ class Dfa:
         for i, k in self.sets[state]:
             path = self.paths[i]
             if k < len(path):
-                if path[k].name in ("*", tag):
-                    out.add((i, k + 1))
                 if path[k].deep:
                     out.add((i, k))
+                while k < len(path) and path[k].name in ("*", tag):
+                    k += 1
+                    out.add((i, k))
+                    if k < len(path) and path[k].axis != "self":
+                        break
         key = frozenset(out)
         if key not in self.number:
             self.number[key] = len(self.sets)

@@ -1,51 +1,113 @@
 """Path queries over chunked documents as Spark plans: parallel kernels, a fold of small mappings, emitted matches.
 
 chunks: (doc_id, chunk_no, text), in order within a document. Only mapping rows, a few numbers a chunk, are
-exchanged by document; matches stay where they were found until the fold says which paths were real.
+exchanged by document; matches stay where they were found until the fold says which paths were real. The fold is a
+tree: where a document has more than ``FAN`` segments, neighbours are composed first, and the states that the
+composed rows begin in are handed down again. Predicates are finished level by level, for all queries of a set at
+once, by semi-joins of places with the places that they hang on, so that all parts of a match lie on one chain.
 """
 
 from __future__ import annotations
 
-from collections import Counter
+import time
+from collections import defaultdict
 from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestpath.plans.scratch import materialize, ship_package
+from nestpath.plans.scratch import materialize, release, ship_package
 
 from . import lex
 from .automaton import START, Dfa
 from .grammar import Grammar, static_tree
 from .infer import Feasible, automaton_only, bounded, closure
-from .kernel import Policy, Segment, run
-from .paths import Plan, decompose, parse
+from .kernel import Mapping, Policy, Segment, Violation, Want, compose, run
+from .paths import Node, Plan, Step, clauses, compares, decompose, parse
 
 SHIFT = 20  # bits of a position that number the tokens of a chunk
+FAN, FAN_BITS = 4096, 10  # most segments of a document that one task links, and bits of chunk numbers that a composed row spans
 MAPS = "array<struct<q_in: int, need: array<int>, q_out: int, left: array<int>, chain: array<int>>>"
-OUTS = "array<struct<epoch: int, mask: string, sub: int, pos: long, taken: int, anc: array<long>, value: string>>"
-SEGMENTS = f"doc_id long, chunk_no long, seg int, first int, last int, starts int, maps {MAPS}, left_at array<long>, taken int, open_tags array<string>, outs {OUTS}, moves long, switches int, most int, redone boolean"
-_INTS = pa.list_(pa.int32())
+OUTS = "array<struct<epoch: int, mask: string, sub: int, pos: long, taken: int, anc: array<long>, syms: array<int>, value: string>>"
+COUNTS = "array<struct<epoch: int, mask: string, sub: int, n: long>>"
+SEGMENTS = (
+    f"doc_id long, chunk_no long, seg int, first int, last int, starts int, maps {MAPS}, left_at array<long>, taken int, open_tags array<string>, outs {OUTS}, counts {COUNTS}, "
+    "lookups long, moves long, switches int, most int, redone boolean, micros long"
+)
+FOLD = "doc_id long, chunk_no long, seg int, ok boolean, chain array<int>, open_at array<long>, open_tags array<string>, state int, stack array<int>"
+FOUND = "doc_id long, rel int, pos long, anchor long, value string"
+_INTS, _LONGS, _TEXTS = pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.string())
 _MAPS = pa.list_(pa.struct([("q_in", pa.int32()), ("need", _INTS), ("q_out", pa.int32()), ("left", _INTS), ("chain", _INTS)]))
-_OUTS = pa.list_(pa.struct([("epoch", pa.int32()), ("mask", pa.string()), ("sub", pa.int32()), ("pos", pa.int64()), ("taken", pa.int32()), ("anc", pa.list_(pa.int64())), ("value", pa.string())]))
-_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), _MAPS, pa.list_(pa.int64()), pa.int32(), pa.list_(pa.string()), _OUTS, pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
-_NAMES = ["doc_id", "chunk_no", "seg", "first", "last", "starts", "maps", "left_at", "taken", "open_tags", "outs", "moves", "switches", "most", "redone"]
+_OUTS = pa.list_(pa.struct([("epoch", pa.int32()), ("mask", pa.string()), ("sub", pa.int32()), ("pos", pa.int64()), ("taken", pa.int32()), ("anc", _LONGS), ("syms", _INTS), ("value", pa.string())]))
+_COUNTS = pa.list_(pa.struct([("epoch", pa.int32()), ("mask", pa.string()), ("sub", pa.int32()), ("n", pa.int64())]))
+_NAMES = ["doc_id", "chunk_no", "seg", "first", "last", "starts", "maps", "left_at", "taken", "open_tags", "outs", "counts", "lookups", "moves", "switches", "most", "redone", "micros"]
+_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), _MAPS, _LONGS, pa.int32(), _TEXTS, _OUTS, _COUNTS, pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.int64()]
+_FOLD_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), _INTS, _LONGS, _TEXTS, pa.int32(), _INTS]
+BROKEN = 1 << 30  # levels taken by a segment that no path of its document can follow
 
 
-def segment_row(doc: int, chunk: int, n: int, s: Segment, count_only: bool, redone: bool = False) -> list:
-    maps = [{"q_in": m.q_in, "need": m.need, "q_out": m.q_out, "left": m.left, "chain": m.chain} for m in s.maps]
-    if count_only:
-        outs = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "pos": k, "taken": 0, "anc": (), "value": None} for (e, m, sub), k in Counter((o[0], o[1], o[2]) for o in s.outs).items()]
-    else:
-        outs = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "pos": p, "taken": t, "anc": a, "value": v} for e, m, sub, p, t, a, v in s.outs]
-    return [doc, chunk, n, s.first, s.last, s.starts, maps, s.left_at, s.taken, s.open_tags, outs, s.moves, s.switches, s.most, redone]
+def _map_rows(maps) -> list[dict]:
+    return [{"q_in": m.q_in, "need": m.need, "q_out": m.q_out, "left": m.left, "chain": m.chain} for m in maps]
+
+
+def segment_row(doc: int, chunk: int, n: int, s: Segment, redone: bool = False, micros: int = 0) -> list:
+    outs = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "pos": p, "taken": t, "anc": a, "syms": y, "value": v} for e, m, sub, p, t, a, y, v in s.outs]
+    counts = [{"epoch": e, "mask": f"{m:x}", "sub": sub, "n": n} for (e, m, sub), n in s.counts.items()]
+    return [doc, chunk, n, s.first, s.last, s.starts, _map_rows(s.maps), s.left_at, s.taken, s.open_tags, outs, counts, s.lookups, s.moves, s.switches, s.most, redone, micros]
+
+
+def _table(rows: list, names: list[str], kinds: list) -> pa.Table:
+    return pa.table({n: pa.array(c, k) for n, c, k in zip(names, zip(*rows, strict=True) if rows else [[]] * len(names), kinds, strict=True)})
 
 
 def _batch(rows: list[list]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), _KINDS, strict=True)], names=_NAMES)
 
 
+class Walk:
+    """The machine between segments: state, stack, and what the open tags are, moved on by mapping rows or by tags."""
+
+    def __init__(self, dfa: Dfa, q: int = START, stack=(), where=(), tags=()):
+        self.dfa, self.q, self.stack, self.where, self.tags, self.broken = dfa, q, list(stack), list(where), list(tags), False
+
+    def step(self, r: dict) -> dict | None:
+        """The mapping of row r that fits here; without one its tags still say what stands behind it."""
+        depth = len(self.stack)
+        fit = next((m for m in r["maps"] if m["q_in"] == self.q and len(m["need"]) <= depth and list(m["need"]) == self.stack[::-1][: len(m["need"])]), None)
+        keep = depth - r["taken"]
+        if keep < 0 or self.broken:
+            self.broken = True
+            return None
+        self.where = self.where[:keep] + list(r["left_at"])
+        if fit is not None:
+            self.q, self.stack = fit["q_out"], self.stack[:keep] + list(fit["left"])
+        else:
+            self.q, self.stack = self.stack[keep] if r["taken"] else self.q, self.stack[:keep]
+            for name in r["open_tags"]:
+                self.stack.append(self.q)
+                self.q = self.dfa.move(self.q, name)
+        self.tags = self.tags[:keep] + list(r["open_tags"])
+        return fit
+
+
+def combine(a: dict, b: dict) -> dict:
+    """One row for two neighbours: compatible mappings composed, tags closed and left open likewise."""
+    by_in = defaultdict(list)
+    for m in b["maps"]:
+        by_in[m["q_in"]].append(m)
+    plain = lambda m: Mapping(m["q_in"], tuple(m["need"]), m["q_out"], tuple(m["left"]))
+    maps = [c for m in a["maps"] for n in by_in[m["q_out"]] if (c := compose(plain(m), plain(n)))]
+    closed = min(b["taken"], len(a["open_tags"]))
+    left = len(a["left_at"]) - min(closed, len(a["left_at"]))
+    return {
+        "maps": _map_rows(dict.fromkeys(maps)),
+        "taken": a["taken"] + b["taken"] - closed,
+        "open_tags": list(a["open_tags"])[: len(a["open_tags"]) - closed] + list(b["open_tags"]),
+        "left_at": list(a["left_at"])[:left] + list(b["left_at"]),
+    }
+
+
 @dataclass(frozen=True)
 class Mode:
     """How chunks are run. engine: parallel, sequential or prescan."""
@@ -71,20 +133,52 @@ MODES = {
 }
 
 
+@dataclass(frozen=True)
+class Rel:
+    """Places of one kind that a subquery's matches yield: (pos, anchor) pairs, or anchors alone for a leaf."""
+
+    sub: int
+    segment: tuple[Step, ...] = ()
+    up: tuple[tuple[str, str], ...] = ()
+    free: bool = True  # hangs on the document itself
+    leaf: bool = False
+
+
 class PathEngine:
-    """A set of queries compiled to one automaton; mode ``auto`` is pruned with a grammar and enumerate without."""
+    """A set of queries compiled to one automaton. Mode ``auto``: pruned with a whole grammar, speculative with a
+    partial one, and enumerate without any, where nothing could be speculated on.
+
+    bad: what a document does that its grammar or its own tags forbid: ``fail`` the run, or ``skip`` that document.
+    """
 
-    def __init__(self, queries: list[str], grammar: Grammar | None = None, mode: str | Mode = "auto"):
-        self.queries, self.grammar = queries, grammar
+    def __init__(self, queries: list[str], grammar: Grammar | None = None, mode: str | Mode = "auto", bad: str = "fail"):
+        self.queries, self.grammar, self.bad = queries, grammar, bad
         self.plans: list[tuple[int, Plan]] = [(i, decompose(p)) for i, q in enumerate(queries) for p in parse(q)]
         numbers: dict = {}
-        self.sub_no = [[numbers.setdefault(s.steps, len(numbers)) for s in plan.subs] for _, plan in self.plans]
-        self.dfa = Dfa(list(numbers))
-        self.places = any(plan.filters for _, plan in self.plans)
+        self.sub_of = {}  # (plan, node) -> subquery; nodes after reverse axes are read off the chains of an earlier one
+        for k, (_, plan) in enumerate(self.plans):
+            for j, node in enumerate(plan.nodes):
+                self.sub_of[k, j] = self.sub_of[k, node.anchor] if node.up else numbers.setdefault((node.path, node.compare), len(numbers))
+        self.compares = [c for _, c in numbers]
+        back = frozenset(name for _, plan in self.plans for n in plan.nodes for _, name in n.up)
+        self.dfa = Dfa([path for path, _ in numbers], also=back - {"*"})
+        rels: dict[Rel, int] = {}
+        self.rel_of = {kj: rels.setdefault(self._rel(*kj), len(rels)) for kj in self.sub_of}
+        self.rels = list(rels)
+        many = defaultdict(int)
+        for q, _ in self.plans:
+            many[q] += 1
+        self.several = {q for q, n in many.items() if n > 1}
         auto = "enumerate" if grammar is None else "speculative" if grammar.partial else "pruned"
         self.mode = mode if isinstance(mode, Mode) else MODES[auto if mode == "auto" else mode]
         self.table = self._table()
 
+    def _rel(self, k: int, j: int) -> Rel:
+        plan = self.plans[k][1]
+        node = plan.nodes[j]
+        used = any(n.anchor == j for n in plan.nodes)
+        return Rel(self.sub_of[k, j], node.segment, node.up, node.anchor < 0, node.role == "test" and not used and not node.up and node.anchor >= 0)
+
     def _table(self) -> Feasible:
         g = self.grammar
         if g is None:
@@ -93,68 +187,135 @@ class PathEngine:
 
     @property
     def n_subs(self) -> int:
-        return sum(len(plan.subs) for _, plan in self.plans)
+        return sum(len(plan.nodes) for _, plan in self.plans)
+
+    def counted(self) -> dict[int, int]:
+        """Plans whose matches can be counted where they are found, and the subquery of each."""
+        return {k: self.sub_of[k, 0] for k, (q, plan) in enumerate(self.plans) if len(plan.nodes) == 1 and q not in self.several}
+
+    def empty(self) -> set[int]:
+        """Queries that no valid document answers: a node of each of their plans is never reached under the grammar.
+
+        Only predicates that must hold say so; nothing does without a whole grammar.
+        """
+        if self.grammar is None or self.grammar.partial:
+            return set()
+        reached = {s for q in {after for _, _, after in closure(self.grammar, self.dfa).triples} for s in self.dfa.accept[q]}
+        dead = lambda k, plan: any(self.sub_of[k, j] not in reached for j in plan.spine)
+        gone = lambda k, plan: dead(k, plan) or any(
+            plan.nodes[j].tree and all(any(x >= 0 and self.sub_of[k, x] not in reached for x in c) for c in clauses(plan.nodes[j].tree)) for j in plan.spine
+        )
+        alive = {q for k, (q, plan) in enumerate(self.plans) if not gone(k, plan)}
+        return set(range(len(self.queries))) - alive
+
+    def wants(self, values: bool = True, count: bool = False) -> dict[int, Want]:
+        """What the kernel keeps of each subquery. count: counts where they suffice, and no values."""
+        counted = set(self.counted().values()) if count else set()
+        results = {self.sub_of[k, plan.result] for k, (_, plan) in enumerate(self.plans)}
+        out = {}
+        for sub, compare in enumerate(self.compares):
+            rels = [r for r in self.rels if r.sub == sub]
+            test = (lambda x, c=compare: compares(x, *c)) if compare else None
+            fixed = {None if any(s.deep for s in r.segment) else len(r.segment) for r in rels if r.leaf}
+            if rels and all(r.leaf and not any(s.axis for s in r.segment) for r in rels):
+                out[sub] = Want(above=fixed.pop() if len(fixed) == 1 and None not in fixed else -1, test=test)
+            elif sub in counted and all(r.free and not r.up for r in rels) and len({kj for kj, s in self.sub_of.items() if s == sub}) == sum(s == sub for s in self.counted().values()):
+                out[sub] = Want(count=True, test=test)
+            else:
+                out[sub] = Want(chain=any(not r.free or r.up for r in rels), value=values and not count and sub in results, test=test)
+        return out
 
     # --- phases ------------------------------------------------------------------------------------------------
 
-    def segments(self, chunks: DataFrame, count_only: bool = False) -> DataFrame:
+    def _run(self, wants: dict[int, Want] | None):
+        """The kernel with this engine's automaton, table and policy; a broken chunk gives a segment that says so."""
+        dfa, table, policy, bad = self.dfa, self.table, self.mode.policy, self.bad
+        wants = self.wants() if wants is None else wants
+
+        def go(text: str, chunk: int, **options) -> list[Segment]:
+            tokens = lex.markup(text or "")
+            if len(tokens) > 1 << SHIFT:
+                raise ValueError(f"chunk {chunk} has {len(tokens)} tags; positions have room for {1 << SHIFT}")
+            if options.get("span") and options["span"][1] is None:
+                options["span"] = options["span"][0], len(tokens)
+            try:
+                return run(tokens, chunk << SHIFT, dfa, table, policy, wants=wants, **options)
+            except Violation:
+                if bad == "fail":
+                    raise
+                return [Segment(0, len(tokens), taken=BROKEN)]
+
+        return go
+
+    def segments(self, chunks: DataFrame, wants: dict[int, Want] | None = None) -> DataFrame:
         """The parallel phase: SEGMENTS rows of every chunk, no exchange."""
         ship_package(chunks.sparkSession)
-        dfa, table, policy, places = self.dfa, self.table, self.mode.policy, self.places and not count_only
+        go = self._run(wants)
 
         def work(batches):
             for b in batches:
                 for doc, chunk, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                    found = run(lex.markup(text), chunk << SHIFT, dfa, table, policy, first=chunk == 0, places=places)
-                    yield _batch([segment_row(doc, chunk, k, s, count_only) for k, s in enumerate(found)])
+                    began = time.perf_counter_ns()
+                    found = go(text, chunk, first=chunk == 0)
+                    took = (time.perf_counter_ns() - began) // 1000
+                    yield _batch([segment_row(doc, chunk, k, s, micros=took if not k else 0) for k, s in enumerate(found)])
 
         return chunks.select("doc_id", "chunk_no", "text").mapInArrow(work, SEGMENTS)
 
     def folded(self, segments: DataFrame) -> DataFrame:
-        """The join phase: mappings of a document linked in order from the start.
+        """The join phase: FOLD rows, the mapping of each segment that is real and what stands before it.
 
         Where none fits, the segment has failed; the tags that it closed and left open still give the state and
-        stack behind it, so that all failures of a document are found at once.
-
-        (doc_id, chunk_no, seg, ok, chain, open_at, state, stack): the path that is real, the places of open tags
-        before the segment, and the state and stack in which it begins.
+        stack behind it, so that all failures of a document are found at once. A document that closes more than it
+        opens has state -1 from there on. segments: written.
         """
+        small = segments.select("doc_id", "chunk_no", "seg", "maps", "left_at", "taken", "open_tags")
+        return self._linked(small, segments.groupBy("doc_id").count().agg(F.max("count")).first()[0] or 0)
 
-        dfa = self.dfa
+    def _linked(self, small: DataFrame, widest: int, bits: int = FAN_BITS) -> DataFrame:
+        dfa, kinds = self.dfa, ["doc_id", "chunk_no", "seg", "ok", "chain", "open_at", "open_tags", "state", "stack"]
 
-        def work(table):
-            rows = table.sort_by([("chunk_no", "ascending"), ("seg", "ascending")]).to_pylist()
-            q, stack, where, out = START, [], [], []
+        def link(rows, walk: Walk) -> pa.Table:
+            out = []
             for r in rows:
-                fit = next((m for m in r["maps"] if m["q_in"] == q and len(m["need"]) <= len(stack) and m["need"] == stack[::-1][: len(m["need"])]), None)
-                out.append((r["doc_id"], r["chunk_no"], r["seg"], fit is not None, fit["chain"] if fit else [], list(where), q, list(stack)))
-                if fit is None:
-                    keep = len(stack) - r["taken"]
-                    if keep < 0:
-                        raise ValueError(f"document {r['doc_id']} closes more than it opens")
-                    q, stack, where = stack[keep] if r["taken"] else q, stack[:keep], where[:keep] + list(r["left_at"])
-                    for name in r["open_tags"]:
-                        stack.append(q)
-                        q = dfa.move(q, name)
-                    continue
-                keep = len(stack) - len(fit["need"])
-                q, stack, where = fit["q_out"], stack[:keep] + fit["left"], where[:keep] + list(r["left_at"])
-            kinds = [pa.int64(), pa.int64(), pa.int32(), pa.bool_(), _INTS, pa.list_(pa.int64()), pa.int32(), _INTS]
-            names = ["doc_id", "chunk_no", "seg", "ok", "chain", "open_at", "state", "stack"]
-            return pa.table({n: pa.array(c, k) for n, c, k in zip(names, zip(*out, strict=True) if out else [[]] * 8, kinds, strict=True)})
-
-        small = segments.select("doc_id", "chunk_no", "seg", "maps", "left_at", "taken", "open_tags")
-        return small.groupBy("doc_id").applyInArrow(work, "doc_id long, chunk_no long, seg int, ok boolean, chain array<int>, open_at array<long>, state int, stack array<int>")
-
-    def repaired(self, chunks: DataFrame, segments: DataFrame, count_only: bool) -> tuple[DataFrame, DataFrame]:
+                q, stack, where, tags = walk.q, list(walk.stack), list(walk.where), list(walk.tags)
+                fit = walk.step(r)
+                out.append((r["doc_id"], r["chunk_no"], r["seg"], fit is not None, fit["chain"] if fit else [], where, tags, -1 if walk.broken else q, stack))
+            return _table(out, kinds, _FOLD_KINDS)
+
+        in_order = lambda table: table.sort_by([("chunk_no", "ascending"), ("seg", "ascending")]).to_pylist()
+        if widest <= FAN:
+            return small.groupBy("doc_id").applyInArrow(lambda table: link(in_order(table), Walk(dfa)), FOLD)
+
+        def up(key, table):
+            rows = in_order(table)
+            one = rows[0]
+            for r in rows[1:]:
+                one = combine(one, r)
+            names = ["doc_id", "chunk_no", "seg", "maps", "left_at", "taken", "open_tags"]
+            return _table([(key[0].as_py(), key[1].as_py(), 0, one["maps"], one["left_at"], one["taken"], one["open_tags"])], names, [pa.int64(), pa.int64(), pa.int32(), _MAPS, _LONGS, pa.int32(), _TEXTS])
+
+        def down(rows, begin):
+            r = begin.to_pylist()[0]
+            walk = Walk(dfa, r["state"], r["stack"], r["open_at"], r["open_tags"])
+            walk.broken = r["state"] < 0
+            return link(in_order(rows), walk)
+
+        part = F.shiftright("chunk_no", bits).alias("part")
+        composed = small.groupBy("doc_id", part).applyInArrow(up, f"doc_id long, chunk_no long, seg int, maps {MAPS}, left_at array<long>, taken int, open_tags array<string>")
+        composed = materialize(composed, "composed")
+        begins = self._linked(composed, composed.groupBy("doc_id").count().agg(F.max("count")).first()[0])
+        return small.groupBy("doc_id", part).cogroup(begins.groupBy("doc_id", F.col("chunk_no").alias("part"))).applyInArrow(down, FOLD)
+
+    def repaired(self, chunks: DataFrame, segments: DataFrame, wants: dict[int, Want] | None = None) -> tuple[DataFrame, DataFrame]:
         """Segments and fold without misfits: failed segments run again, alone, from the state and stack now known.
 
         Without ``selective`` a chunk is run again from its first failed segment to its end.
         """
-        dfa, table, policy, places, whole = self.dfa, self.table, self.mode.policy, self.places and not count_only, not self.mode.selective
+        go, whole = self._run(wants), not self.mode.selective
         segments = materialize(segments, "segments")
         fold = materialize(self.folded(segments), "fold")
-        bad = fold.where("not ok").select("doc_id", "chunk_no", "seg", "state", "stack")
+        bad = fold.where("not ok and state >= 0").select("doc_id", "chunk_no", "seg", "state", "stack")
         if bad.isEmpty():
             return segments, fold
         if whole:
@@ -164,9 +325,9 @@ class PathEngine:
         def redo(batches):
             for b in batches:
                 for doc, chunk, seg, first, last, q, stack, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                    tokens = lex.markup(text)
-                    done = run(tokens, chunk << SHIFT, dfa, table, policy, known=(q, stack), places=places, span=(first, len(tokens) if whole else last))
-                    yield _batch([segment_row(doc, chunk, seg, done[0], count_only, True)])
+                    began = time.perf_counter_ns()
+                    done = go(text, chunk, known=(q, stack), span=(first, None if whole else last))
+                    yield _batch([segment_row(doc, chunk, seg, done[0], True, (time.perf_counter_ns() - began) // 1000)])
 
         again = text.select("doc_id", "chunk_no", "seg", "first", "last", "state", "stack", "text").mapInArrow(redo, SEGMENTS)
         gone = bad.select("doc_id", "chunk_no", F.col("seg").alias("from_seg"))
@@ -177,10 +338,10 @@ class PathEngine:
         segments = materialize(kept.unionByName(again), "segments")
         return segments, materialize(self.folded(segments), "fold")
 
-    def _known(self, chunks: DataFrame, count_only: bool) -> DataFrame:
+    def _known(self, chunks: DataFrame, wants: dict[int, Want] | None) -> DataFrame:
         """Segments of chunks run from a known state: one after another, or after a scan for contexts."""
         ship_package(chunks.sparkSession)
-        dfa, table, policy, places = self.dfa, self.table, self.mode.policy, self.places and not count_only
+        dfa, go = self.dfa, self._run(wants)
         if self.mode.engine == "sequential":
 
             def in_order(batches):
@@ -189,18 +350,21 @@ class PathEngine:
                     for doc, chunk, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
                         if doc != doc_now:
                             doc_now, q, stack = doc, START, []
-                        s = run(lex.markup(text), chunk << SHIFT, dfa, table, policy, known=(q, stack), places=places)[0]
-                        m = s.maps[0]
-                        q, stack = m.q_out, stack[: len(stack) - len(m.need)] + list(m.left)
-                        yield _batch([segment_row(doc, chunk, 0, s, count_only)])
+                        s = go(text, chunk, known=(q, stack))[0]
+                        if s.maps:
+                            m = s.maps[0]
+                            q, stack = m.q_out, stack[: len(stack) - len(m.need)] + list(m.left)
+                        yield _batch([segment_row(doc, chunk, 0, s)])
 
+            # One task a document by definition: the baseline that others are measured against.
             return chunks.select("doc_id", "chunk_no", "text").repartition("doc_id").sortWithinPartitions("doc_id", "chunk_no").mapInArrow(in_order, SEGMENTS)
 
         def scan(batches):
+            names = ["doc_id", "chunk_no", "seg", "maps", "left_at", "taken", "open_tags"]
             for b in batches:
                 for doc, chunk, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
                     closes, opens = 0, []
-                    for slash, name, _, own, _ in lex.markup(text):
+                    for slash, name, _, own, _ in lex.markup(text or ""):
                         if slash:
                             if opens:
                                 opens.pop()
@@ -208,110 +372,215 @@ class PathEngine:
                                 closes += 1
                         elif not own:
                             opens.append(name)
-                    yield pa.RecordBatch.from_arrays([pa.array([doc], pa.int64()), pa.array([chunk], pa.int64()), pa.array([closes], pa.int32()), pa.array([opens], pa.list_(pa.string()))], names=["doc_id", "chunk_no", "closes", "opens"])
-
-        def link(table):
-            rows, context, out = table.sort_by("chunk_no").to_pylist(), [], []
-            for r in rows:
-                out.append((r["doc_id"], r["chunk_no"], list(context)))
-                context = context[: len(context) - r["closes"]] + r["opens"]
-            return pa.table({"doc_id": pa.array([o[0] for o in out], pa.int64()), "chunk_no": pa.array([o[1] for o in out], pa.int64()), "context": pa.array([o[2] for o in out], pa.list_(pa.string()))})
+                    yield from _table([(doc, chunk, 0, [], [], closes, opens)], names, [pa.int64(), pa.int64(), pa.int32(), _MAPS, _LONGS, pa.int32(), _TEXTS]).to_batches()
 
-        def go(batches):
+        def work(batches):
             for b in batches:
-                for doc, chunk, text, context in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                    q, stack = START, []
-                    for name in context:
-                        stack.append(q)
-                        q = dfa.move(q, name)
-                    s = run(lex.markup(text), chunk << SHIFT, dfa, table, policy, known=(q, stack), places=places)[0]
-                    yield _batch([segment_row(doc, chunk, 0, s, count_only)])
-
-        small = chunks.select("doc_id", "chunk_no", "text").mapInArrow(scan, "doc_id long, chunk_no long, closes int, opens array<string>")
-        contexts = small.groupBy("doc_id").applyInArrow(link, "doc_id long, chunk_no long, context array<string>")
-        return chunks.join(contexts, ["doc_id", "chunk_no"]).select("doc_id", "chunk_no", "text", "context").mapInArrow(go, SEGMENTS)
-
-    def settled(self, chunks: DataFrame, count_only: bool = False) -> tuple[DataFrame, DataFrame]:
-        """(segments, fold) in which every segment of every document has its real path."""
+                for doc, chunk, text, q, stack in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                    found = go(text, chunk, known=(q, stack)) if q >= 0 else [Segment(0, taken=BROKEN)]
+                    yield _batch([segment_row(doc, chunk, 0, found[0])])
+
+        small = f"doc_id long, chunk_no long, seg int, maps {MAPS}, left_at array<long>, taken int, open_tags array<string>"
+        small = materialize(chunks.select("doc_id", "chunk_no", "text").mapInArrow(scan, small), "tags")
+        contexts = self.folded(small).select("doc_id", "chunk_no", "state", "stack")
+        return chunks.join(contexts, ["doc_id", "chunk_no"]).select("doc_id", "chunk_no", "text", "state", "stack").mapInArrow(work, SEGMENTS)
+
+    def settled(self, chunks: DataFrame, wants: dict[int, Want] | None = None) -> tuple[DataFrame, DataFrame]:
+        """(segments, fold), written, in which every segment of every document has its real path."""
         if self.mode.engine != "parallel":
-            segments = materialize(self._known(chunks, count_only), "segments")
+            segments = materialize(self._known(chunks, wants), "segments")
             return segments, materialize(self.folded(segments), "fold")
         if self.mode.policy.mode == "speculative":
-            return self.repaired(chunks, self.segments(chunks, count_only), count_only)
-        segments = materialize(self.segments(chunks, count_only), "segments")
-        return segments, self.folded(segments)
+            return self.repaired(chunks, self.segments(chunks, wants), wants)
+        segments = materialize(self.segments(chunks, wants), "segments")
+        return segments, materialize(self.folded(segments), "fold")
+
+    def _emitter(self):
+        """fn(out, fold row) -> (rel, pos, anchor, value) of an output on a real path."""
+        symbol = self.dfa.symbol
+        code = lambda name: -1 if name == "*" else symbol[name]
+        rels = defaultdict(list)
+        for k, r in enumerate(self.rels):
+            steps = tuple((s.deep, s.axis == "self", code(s.name)) for s in r.segment)
+            rels[r.sub].append((k, r, steps, tuple((axis, code(name)) for axis, name in r.up)))
+
+        def anchors(steps, syms, end: int) -> set[int]:
+            """Places in the chain from which the steps lead to its place ``end``, whose own name is known to fit."""
+            at = {end}
+            for j in range(len(steps) - 1, -1, -1):
+                deep, stay, name = steps[j]
+                at = {e for e in at if e >= 0 and (name < 0 or syms[e] == name)}
+                at = {u for e in at for u in (range(-1, e + (1 if stay else 0)) if deep else (e - 1,))}
+            return at
+
+        def emit(o: dict, where, tags):
+            sub, value = o["sub"], o["value"]
+            if o["pos"] < 0:  # the place above a leaf, found in the kernel or still open before it
+                keep = len(where) - o["taken"]
+                place = o["anc"][0] if o["pos"] == -1 else where[keep + o["pos"] + 1]
+                for k, *_ in rels[sub]:
+                    yield k, None, place, None
+                return
+            chain = syms = None
+            for k, r, steps, ups in rels[sub]:
+                if r.free and not ups:
+                    yield k, o["pos"], -1, value
+                    continue
+                if chain is None:
+                    keep = len(where) - o["taken"]
+                    chain, syms = [*where[:keep], *o["anc"]], [*(symbol.get(t, 0) for t in tags[:keep]), *o["syms"]]
+                if not ups:
+                    for u in anchors(steps, syms, len(chain) - 1):
+                        if u >= 0:
+                            yield (k, None, chain[u], None) if r.leaf else (k, o["pos"], chain[u], value)
+                    continue
+                at, pairs = {len(chain) - 1}, set()
+                for axis, name in ups:
+                    pairs = {(u, v) for v in at for u in ((v - 1,) if axis == "parent" else range(v)) if u >= 0 and (name < 0 or syms[u] == name)}
+                    at = {u for u, _ in pairs}
+                for u, v in pairs:
+                    yield k, chain[u], chain[v], None
+
+        return emit
 
-    def sub_matches(self, chunks: DataFrame, count_only: bool = False) -> DataFrame:
-        """(doc_id, sub, pos, anc, value) of subquery matches on real paths; count_only: pos holds a count."""
-        segments, fold = self.settled(chunks, count_only)
+    def places(self, segments: DataFrame, fold: DataFrame) -> DataFrame:
+        """FOUND rows of real paths, each once a segment; counts of subqueries as rel = -1 - sub, pos = n."""
+        emit, bad = self._emitter(), self.bad
 
-        def emit(batches):
+        def work(batches):
+            kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.string()]
             for b in batches:
-                rows = []
-                for doc, outs, chain, where, ok in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                rows: dict = {}
+                for doc, outs, counts, chain, where, tags, ok in zip(*(c.to_pylist() for c in b.columns), strict=True):
                     if not ok:
-                        raise ValueError(f"document {doc} does not follow the grammar that was declared for it")
+                        if bad == "skip":
+                            continue
+                        raise ValueError(f"document {doc} does not follow the grammar that was declared for it, or its own tags do not match")
+                    n = defaultdict(int)
+                    for c in counts:
+                        if int(c["mask"], 16) >> chain[c["epoch"]] & 1:
+                            n[c["sub"]] += c["n"]
+                    rows.update({(doc, -1 - s, k, len(rows), None): None for s, k in n.items()})
                     for o in outs:
                         if int(o["mask"], 16) >> chain[o["epoch"]] & 1:
-                            rows.append((doc, o["sub"], o["pos"], where[: len(where) - o["taken"]] + o["anc"], o["value"]))
+                            rows.update({(doc, *row): None for row in emit(o, where, tags)})
                 if rows:
-                    kinds = [pa.int64(), pa.int32(), pa.int64(), pa.list_(pa.int64()), pa.string()]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sub", "pos", "anc", "value"])
+                    yield from _table(list(rows), ["doc_id", "rel", "pos", "anchor", "value"], kinds).to_batches()
 
-        both = segments.where((F.size("outs") > 0)).select("doc_id", "chunk_no", "seg", "outs").join(fold.select("doc_id", "chunk_no", "seg", "chain", "open_at", "ok"), ["doc_id", "chunk_no", "seg"])
-        return both.select("doc_id", "outs", "chain", "open_at", "ok").mapInArrow(emit, "doc_id long, sub int, pos long, anc array<long>, value string")
+        here = segments.where((F.size("outs") > 0) | (F.size("counts") > 0)).select("doc_id", "chunk_no", "seg", "outs", "counts")
+        there = fold.select("doc_id", "chunk_no", "seg", "chain", "open_at", F.col("open_tags").alias("before"), "ok")
+        if bad == "skip":
+            here = here.join(fold.where("not ok").select("doc_id").distinct(), "doc_id", "left_anti")
+        else:  # failed segments without outputs must be heard of too
+            here = here.unionByName(fold.where("not ok").select("doc_id", "chunk_no", "seg", F.array().cast(OUTS).alias("outs"), F.array().cast(COUNTS).alias("counts")))
+        both = here.join(there, ["doc_id", "chunk_no", "seg"])
+        return both.select("doc_id", "outs", "counts", "chain", "open_at", "before", "ok").mapInArrow(work, FOUND)
 
-    def matches(self, chunks: DataFrame) -> DataFrame:
-        """(query, doc_id, pos, value): every node that a query selects, once."""
-        found = self.sub_matches(chunks)
-        if self.places:
-            found = materialize(found, "matches")
-        out = None
-        for (query, plan), numbers in zip(self.plans, self.sub_no, strict=True):
-            hits = found.where(F.col("sub") == numbers[plan.result])
-            for context, tree in plan.filters:
-                good = self._holding(found, numbers[context], tree, numbers)
-                hits = hits.withColumn("under", F.explode("anc")).join(good, ["doc_id", "under"], "left_semi").drop("under").dropDuplicates(["doc_id", "pos"])
-            hits = hits.select(F.lit(query).alias("query"), "doc_id", "pos", "value")
-            out = hits if out is None else out.unionAll(hits)
-        several = len(self.plans) > len({q for q, _ in self.plans})
-        return out.dropDuplicates(["query", "doc_id", "pos"]) if several else out
-
-    def _holding(self, found: DataFrame, context: int, tree, numbers: list[int]) -> DataFrame:
-        """(doc_id, under): places of context matches whose tests hold, by one aggregation over the tests' matches."""
-        leaves: list[int] = []
-
-        def names(t):
-            if isinstance(t, int):
-                leaves.append(numbers[t])
-            else:
-                for x in t[1]:
-                    names(x)
+    def _answers(self, found: DataFrame) -> DataFrame:
+        """(query, doc_id, pos, value) from FOUND rows: conditions from the leaves up, then spines from the document down.
 
-        names(tree)
-        inside = found.where(F.col("sub").isin(leaves)).select("doc_id", "sub", F.explode("anc").alias("under"))
-        seen = inside.groupBy("doc_id", "under").agg(F.collect_set("sub").alias("subs"))
+        Each round serves all queries of the set; its joins pair places with the places that they hang on.
+        """
+        spark = found.sparkSession
+        nodes: list[tuple[int, int, Node]] = [(k, j, n) for k, (_, plan) in enumerate(self.plans) for j, n in enumerate(plan.nodes)]
+        number = {(k, j): i for i, (k, j, _) in enumerate(nodes)}
+        above = [number[k, n.anchor] if n.anchor >= 0 else -1 for k, _, n in nodes]
+        held: dict[int, list] = {}
+
+        def lift(k, c):
+            return [number[k, x] if x >= 0 else -1 - number[k, -1 - x] for x in c]
+
+        for i, (k, _, n) in enumerate(nodes):
+            if n.tree:
+                held[i] = [lift(k, c) for c in clauses(n.tree)]
+        height = [0] * len(nodes)
+        for i in range(len(nodes) - 1, -1, -1):  # anchors come before what hangs on them
+            if i in held:
+                height[i] = 1 + max(height[x if x >= 0 else -1 - x] for c in held[i] for x in c)
+        if all(a < 0 for a in above):
+            of = spark.createDataFrame([(self.rel_of[k, j], self.plans[k][0]) for k, j, _ in nodes], "rel int, query int")
+            return found.join(F.broadcast(of), "rel").select("query", "doc_id", "pos", "value")  # a row a plan
+        of = spark.createDataFrame([(self.rel_of[k, j], i, above[i]) for i, (k, j, _) in enumerate(nodes)], "rel int, node int, above int")
+        rows = found.join(F.broadcast(of), "rel").drop("rel")  # a row a node
+        only = lambda df, which: df.where(F.col("node").isin(list(which)))
+        plain = [i for i in range(len(nodes)) if i not in held]
+        alive = only(rows, plain)
+        for level in range(1, max(height) + 1):
+            now = [i for i in held if height[i] == level]
+            needed = {x if x >= 0 else -1 - x for i in now for c in held[i] for x in c}
+            seen = only(alive, needed).groupBy("doc_id", "above", "anchor").agg(F.collect_set("node").alias("seen"))
+            seen = seen.select("doc_id", F.col("above").alias("node"), F.col("anchor").alias("pos"), "seen")
+            terms = F.broadcast(spark.createDataFrame([(i, held[i]) for i in now], "node int, terms array<array<int>>"))  # a row a node
+            missing = any(x < 0 for i in now for c in held[i] for x in c)
+            tried = only(rows, now).join(seen, ["doc_id", "node", "pos"], "left" if missing else "inner").join(terms, "node")
+            met = F.coalesce("seen", F.array().cast("array<int>"))
+            good = F.exists("terms", lambda c: F.forall(c, lambda x: F.when(x >= 0, F.array_contains(met, x)).otherwise(~F.array_contains(met, -1 - x))))
+            alive = alive.unionByName(materialize(tried.where(good).select(*alive.columns), "held"))
+        depth = {number[k, j]: d for k, (_, plan) in enumerate(self.plans) for d, j in enumerate(plan.spine)}
+        results = {number[k, plan.result]: q for k, (q, plan) in enumerate(self.plans)}
+        out = reached = None
+        for d in range(max(depth.values()) + 1):
+            now = [i for i in depth if depth[i] == d]
+            here = only(alive, now)
+            if d:
+                before = reached.select("doc_id", F.col("node").alias("above"), F.col("pos").alias("anchor"))
+                here = here.join(before, ["doc_id", "above", "anchor"], "left_semi")
+            done = spark.createDataFrame([(i, results[i]) for i in now if i in results], "node int, query int")
+            part = here.join(F.broadcast(done), "node").select("query", "doc_id", "pos", "value")  # a row a query
+            out, reached = part if out is None else out.unionAll(part), here
+        # A place can hang on several places only behind a descendant step or a reverse axis.
+        once = all(not n.up and not any(s.deep for s in n.segment) for _, plan in self.plans for n in (plan.nodes[j] for j in plan.spine[1:]))
+        return out if once and not self.several else out.groupBy("query", "doc_id", "pos").agg(F.max("value").alias("value"))
+
+    def answers_in(self, text: str | None) -> list[tuple[int, int, str | None]]:
+        """(query, pos, value) of one whole document, without Spark: for column functions and small documents."""
+        found = run(lex.markup(text or ""), 0, self.dfa, self.table, self.mode.policy, known=(START, []), wants=self.wants())[0]
+        emit, rows, out = self._emitter(), defaultdict(set), {}
+        for _, _, sub, pos, taken, anc, syms, value in found.outs:
+            for rel, at, anchor, text in emit({"sub": sub, "pos": pos, "taken": taken, "anc": anc, "syms": syms, "value": value}, [], []):
+                rows[rel].add((at, anchor, text))
+        for k, (query, plan) in enumerate(self.plans):
+            alive, seen = [rows[self.rel_of[k, j]] for j in range(len(plan.nodes))], [defaultdict(set) for _ in plan.nodes]
+            for j in range(len(plan.nodes) - 1, -1, -1):
+                node = plan.nodes[j]
+                if node.tree:
+                    alive[j] = {r for r in alive[j] if any(all((x in seen[j][r[0]]) if x >= 0 else (-1 - x not in seen[j][r[0]]) for x in c) for c in clauses(node.tree))}
+                if node.anchor >= 0:
+                    for r in alive[j]:
+                        seen[node.anchor][r[1]].add(j)
+            reached = {-1}
+            for j in plan.spine:
+                here = [r for r in alive[j] if r[1] in reached]
+                reached = {r[0] for r in here}
+            out.update({(query, r[0]): r[2] for r in here})
+        return sorted((q, p, v) for (q, p), v in out.items())
 
-        def holds(t) -> Column:
-            if isinstance(t, int):
-                return F.array_contains("subs", numbers[t])
-            parts = [holds(x) for x in t[1]]
-            out = parts[0]
-            for p in parts[1:]:
-                out = out & p if t[0] == "and" else out | p
-            return out
+    def matches(self, chunks: DataFrame) -> DataFrame:
+        """(query, doc_id, pos, value): every node that a query selects, once."""
+        return self._matches(chunks, self.wants())
 
-        contexts = found.where(F.col("sub") == context).select("doc_id", F.col("pos").alias("under"))
-        return contexts.join(seen.where(holds(tree)).select("doc_id", "under"), ["doc_id", "under"], "left_semi")
+    def _matches(self, chunks: DataFrame, wants: dict[int, Want]) -> DataFrame:
+        segments, fold = self.settled(chunks, wants)
+        found = self.places(segments, fold)
+        if any(len(plan.nodes) > 1 for _, plan in self.plans):
+            found = materialize(found, "places")
+            release(segments, fold)
+        out = self._answers(found)
+        return out.dropDuplicates(["query", "doc_id", "pos"]) if self.several and all(len(plan.nodes) == 1 for _, plan in self.plans) else out
 
     def counts(self, chunks: DataFrame) -> DataFrame:
-        """(query, matches). Sets without predicates count inside the kernels and keep no match."""
-        if self.places:
-            found = self.matches(chunks).groupBy("query").agg(F.count("*").alias("matches"))
-        else:
-            of = [(q, numbers[plan.result]) for (q, plan), numbers in zip(self.plans, self.sub_no, strict=True)]
-            names = chunks.sparkSession.createDataFrame(of, "query int, sub int")
-            sums = self.sub_matches(chunks, count_only=True).groupBy("sub").agg(F.sum("pos").alias("matches"))
-            found = names.join(sums, "sub").groupBy("query").agg(F.sum("matches").alias("matches"))
-        every = chunks.sparkSession.range(len(self.queries)).select(F.col("id").cast("int").alias("query"))
-        return every.join(found, "query", "left").select("query", F.coalesce("matches", F.lit(0)).cast("long").alias("matches"))
+        """(query, matches). Queries of one predicate-free path are counted inside the kernels and keep no match."""
+        spark = chunks.sparkSession
+        wants = self.wants(count=True)
+        segments, fold = self.settled(chunks, wants)
+        found = materialize(self.places(segments, fold), "places")
+        release(segments, fold)
+        inside = {k: s for k, s in self.counted().items() if wants[s].count}
+        of = spark.createDataFrame([(-1 - s, self.plans[k][0]) for k, s in inside.items()], "rel int, query int")
+        sums = found.join(F.broadcast(of), "rel").groupBy("query").agg(F.sum("pos").alias("matches"))  # a row a query
+        rest = {q for k, (q, _) in enumerate(self.plans) if k not in inside}
+        if rest:
+            listed = self._answers(found.where("rel >= 0")).where(F.col("query").isin(list(rest))).select("query", "doc_id", "pos").distinct()
+            sums = sums.unionByName(listed.groupBy("query").agg(F.count("*").alias("matches")))
+        every = spark.range(len(self.queries)).select(F.col("id").cast("int").alias("query"))
+        return every.join(sums, "query", "left").select("query", F.coalesce("matches", F.lit(0)).cast("long").alias("matches"))

@@ -10,6 +10,7 @@ from collections import defaultdict
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
@@ -193,9 +194,19 @@ def tree_rows(root: Node) -> list[tuple[str, int, str]]:
     return sorted(out)
 
 
-def degrade(g: Grammar, keep: float, seed: int) -> Grammar:
-    """Delete random elements without children, again and again, until this share of the elements is left."""
+def degrade(g: Grammar, keep: float, seed: int, places: bool = False) -> Grammar:
+    """Delete random elements without children, again and again, until this share of the elements is left.
+
+    places: delete one place of an element, an edge, instead. Its tag may then still be known elsewhere, so that a
+    lookup finds too few states, where a tag that is gone altogether makes a run enumerate.
+    """
     rng, edges = random.Random(seed), set(g.edges)
+    if places:
+        want = round(keep * len(edges))
+        while len(edges) > want:
+            inner = {a for a, _ in edges}
+            edges.discard(rng.choice(sorted(e for e in edges if e[1] not in inner) or sorted(edges)))
+        return Grammar(g.root, frozenset(edges), partial=edges != g.edges)
     tags, want = set(g.tags), max(1, round(keep * len(g.tags)))
     while len(tags) > want:
         inner = {a for a, b in edges if b != a}
@@ -210,5 +221,11 @@ def merge(a: Grammar, b: Grammar) -> Grammar:
     return Grammar(a.root or b.root, a.edges | b.edges, a.partial or b.partial)
 
 
+def violations(g: Grammar, edges: DataFrame) -> DataFrame:
+    """(parent, child) pairs seen in documents that the grammar does not have. edges: as ``learn.edges_of`` gives them."""
+    known = edges.sparkSession.createDataFrame(sorted(g.edges), "parent string, child string")
+    return edges.join(F.broadcast(known), ["parent", "child"], "left_anti")  # a row an edge of the grammar
+
+
 def missing(a: Grammar, truth: Grammar) -> frozenset[tuple[str, str]]:
     return truth.edges - a.edges

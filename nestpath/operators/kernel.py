@@ -8,11 +8,31 @@ pushed before the chunk. A lone state needs neither maps nor masks and runs on a
 
 from __future__ import annotations
 
+from collections import Counter
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from .automaton import START, Dfa
 from .infer import Feasible
-from .lex import Token
+from .lex import Token, unescape
+
+
+@dataclass(frozen=True)
+class Want:
+    """What is kept of a subquery's matches.
+
+    count: their number alone. above: the place of the element so many levels up, once each, with no value (-1: the
+    chain above the match, once each). Otherwise each match, with its chain if ``chain`` and its text if ``value``.
+    """
+
+    count: bool = False
+    chain: bool = False
+    value: bool = True
+    above: int | None = None
+    test: Callable[[str], bool] | None = None  # on the text before the first child
+
+
+EACH = Want()
 
 
 @dataclass(frozen=True)
@@ -24,7 +44,7 @@ class Policy:
     switch: bool = True
 
 
-@dataclass
+@dataclass(frozen=True)
 class Mapping:
     """Start state, states taken from the inherited stack (first first), end state, states left pushed (top last)."""
 
@@ -41,7 +61,9 @@ class Segment:
     last: int = 0
     starts: int = 0
     maps: list[Mapping] = field(default_factory=list)
-    outs: list[tuple] = field(default_factory=list)  # (epoch, mask, sub, position, taken levels, open positions, value)
+    outs: list[tuple] = field(default_factory=list)  # (epoch, mask, sub, position, taken levels, chain positions, chain symbols, value)
+    counts: Counter = field(default_factory=Counter)  # of (epoch, mask, sub)
+    lookups: int = 0  # questions to the table of feasible states, at any of the three points
     left_at: tuple[int, ...] = ()
     taken: int = 0  # end tags that met an empty local stack
     open_tags: tuple[str, ...] = ()  # start tags left open, whatever the states
@@ -64,11 +86,15 @@ class Violation(ValueError):
     """The document breaks the grammar that was declared for it."""
 
 
-def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Policy, *, known: tuple[int, list[int]] | None = None, first: bool = False, places: bool = False, span: tuple[int, int] | None = None) -> list[Segment]:
+def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Policy, *, known: tuple[int, list[int]] | None = None, first: bool = False, wants: dict[int, Want] | None = None, span: tuple[int, int] | None = None) -> list[Segment]:
     """Segments of a chunk: one, or in speculative mode as many as lookups replaced the live set.
 
     known: the state and stack to start from, which makes the run sequential. base: the position of token 0.
+    wants: what to keep of each subquery's matches; each, with its text, unless said.
     """
+    wants = wants or {}
+    places = any(w.chain or w.above is not None for w in wants.values())
+    symbol = dfa.symbol.get
     everything = tuple(range(len(dfa)))
     begin, end = span or (0, len(tokens))
     move, accept = dfa.move, dfa.accept
@@ -82,9 +108,11 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
             return (START,)
         if i >= end or policy.mode == "none" or 1 not in policy.points:
             return everything
+        looked[0] += 1
         found = table.at_end(tokens[i][1]) if tokens[i][0] else table.at_start(tokens[i][1])
         return found if found else everything if spec else found or ()
 
+    looked = [0]
     segments: list[Segment] = []
     i, todo = begin, start_set(begin)
     while True:
@@ -98,16 +126,44 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
         names: list[str] = []
         epoch = taken = 0
         after_pop, plain, restart = False, False, None
-        outs, moves, most, switches = seg.outs, 0, len(level), 0
+        outs, moves, most, switches, seen = seg.outs, 0, len(level), 0, set()
+
+        def record(mask: int, s: int, above: list[int]) -> None:
+            """Keep a match of sub s at token i, whose open local ancestors stand at ``above``."""
+            want, text = wants.get(s, EACH), tokens[i][4]
+            if want.test and not want.test(unescape(text)):
+                return
+            if want.count:
+                seg.counts[epoch, mask, s] += 1
+            elif want.above is None:
+                value = unescape(text) if want.value else None
+                if want.chain:
+                    outs.append((epoch, mask, s, base + i, taken, (*above, base + i), (*(symbol(x, 0) for x in names), symbol(tokens[i][1], 0)), value))
+                else:
+                    outs.append((epoch, mask, s, base + i, taken, (), (), value))
+            elif want.above < 0:
+                key = (epoch, mask, s, above[-1] if above else None, taken)
+                if key not in seen:
+                    seen.add(key)
+                    outs.append((epoch, mask, s, base + i, taken, (*above, base + i), (*(symbol(x, 0) for x in names), symbol(tokens[i][1], 0)), None))
+            elif not want.above:
+                outs.append((epoch, mask, s, -1, taken, (base + i,), (), None))
+            else:
+                near = want.above <= len(above)
+                key = (epoch, mask, s, above[-want.above], -1) if near else (epoch, mask, s, taken, want.above - len(above))
+                if key not in seen:
+                    seen.add(key)
+                    outs.append((epoch, mask, s, -1, taken, (above[-want.above],), (), None) if near else (epoch, mask, s, len(above) - want.above - 1, taken, (), (), None))
+
         while i < end:
-            slash, name, _, own, text = tokens[i]
+            slash, name, _, own, _ = tokens[i]
             if policy.switch and len(level) == 1 and not stack and not after_pop:
                 # One state on an empty stack: run on a plain stack up to the next end tag that meets it empty.
                 if not plain:
                     plain, switches = True, switches + 1
                 (q, mask), pile, where = next(iter(level.items())), [], at
                 while i < end:
-                    slash, name, _, own, text = tokens[i]
+                    slash, name, _, own, _ = tokens[i]
                     if slash:
                         if not pile:
                             break
@@ -119,7 +175,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                         got = move(q, name)
                         if accept[got]:
                             for s in accept[got]:
-                                outs.append((epoch, mask, s, base + i, taken, (*where, base + i) if places else (), text))
+                                record(mask, s, where)
                         if not own:
                             pile.append(q)
                             names.append(name)
@@ -148,6 +204,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                         back = (given.pop(),) if given else ()
                     elif policy.mode != "none" and 2 in policy.points and name in table.known:
                         back = table.popped(name, q)
+                        looked[0] += 1
                     else:
                         back = tuple(p for p in everything if move(p, name) == q)
                     for k, (q_in, need, chain) in enumerate(origins):
@@ -159,6 +216,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                     if not spec or known:
                         raise Violation(f"</{name}> at {base + i} fits no state")
                     found = table.at_end(name)
+                    looked[0] += 1
                     restart = everything if found is None or i == seg.first else found
                     origins, level = [], {}
                     break
@@ -170,6 +228,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
                 after_pop = False
                 if policy.mode != "none" and 3 in policy.points and not known and not stack:
                     found = table.at_start(name)
+                    looked[0] += 1
                     if spec:
                         if found is not None and set(found) != set(level) and i > seg.first:
                             restart = found
@@ -185,7 +244,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
             moves += len(level)
             for q, mask in new.items():
                 for s in accept[q]:
-                    outs.append((epoch, mask, s, base + i, taken, (*at, base + i) if places else (), text))
+                    record(mask, s, at)
             if not own:
                 stack.append(level)
                 names.append(name)
@@ -200,6 +259,7 @@ def run(tokens: list[Token], base: int, dfa: Dfa, table: Feasible, policy: Polic
             if live >> k & 1:
                 of = lambda lv, k=k: next((q for q, m in lv.items() if m >> k & 1), None)
                 seg.maps.append(Mapping(q_in, need, of(level), tuple(of(lv) for lv in stack), chain))
+        seg.lookups, looked[0] = looked[0], 0
         seg.taken, seg.open_tags = taken, tuple(names)
         seg.last, seg.left_at, seg.moves, seg.most, seg.switches = i, tuple(at), moves, most, switches
         segments.append(seg)

@@ -6,7 +6,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nestpath.plans.scratch import ship_package
+from nestpath.plans.scratch import materialize, release, ship_package
 
 from . import lex
 from .grammar import Grammar
@@ -49,13 +49,19 @@ def edges_of(paths: DataFrame) -> DataFrame:
 
 def learn(docs: DataFrame) -> Grammar:
     """A grammar, taken to be incomplete, from documents. Only distinct edges reach the driver."""
-    paths = label_paths(docs).cache()
+    paths = materialize(label_paths(docs), "label-paths")
     root = paths.where(~F.contains("path", F.lit("/"))).select(F.min("path")).first()[0]
     out = Grammar(root or "", frozenset((r["parent"], r["child"]) for r in edges_of(paths).collect()), partial=True)
-    paths.unpersist()
+    release(paths)
     return out
 
 
 def offline(docs: DataFrame, fraction: float, seed: int) -> Grammar:
-    """Learn from a seeded sample of earlier documents."""
-    return learn(docs.sample(fraction, seed))
+    """Learn from a seeded sample of earlier documents, the same ones whatever their order."""
+    return learn(docs.where(F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1 << 20)) < int(fraction * (1 << 20))))
+
+
+def online(known: Grammar, docs: DataFrame) -> Grammar:
+    """What a run over more documents adds to a grammar learned so far; the next run, or micro-batch, starts with it."""
+    more = learn(docs)
+    return Grammar(known.root or more.root, known.edges | more.edges, partial=True)

@@ -7,6 +7,7 @@ import re
 
 TAG = re.compile(r"<(/?)([A-Za-z_][\w.:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*?)(/?)>([^<]*)")
 NOISE = re.compile(r"<!--.*?-->|<!\[CDATA\[(.*?)\]\]>|<\?.*?\?>|<!DOCTYPE[^>\[]*(?:\[.*?\])?\s*>", re.S)
+LOOSE = re.compile(r"&(?!(?:lt|gt|quot|apos|amp|#[0-9]+|#x[0-9A-Fa-f]+);)")
 RAW = re.compile(r"<(script|style)\b([^>]*)>.*?</\1\s*>", re.S)
 
 Token = tuple[str, str, str, str, str]
@@ -16,18 +17,37 @@ def _escape(text: str) -> str:
     return text.replace("&", "&amp;").replace("<", "&lt;").replace(">", "&gt;")
 
 
+NAMED = {"lt": "<", "gt": ">", "quot": '"', "apos": "'", "amp": "&"}  # fixed values: the predefined entities
+ENTITY = re.compile(r"&(?:#x([0-9A-Fa-f]+)|#([0-9]+)|(\w+));")
+
+
+def _entity(m: re.Match) -> str:
+    if m[3]:
+        return NAMED.get(m[3], m[0])
+    code = int(m[1], 16) if m[1] else int(m[2])
+    return chr(code) if code < 0x110000 else m[0]
+
+
 def unescape(text: str) -> str:
-    return text.replace("&lt;", "<").replace("&gt;", ">").replace("&quot;", '"').replace("&apos;", "'").replace("&amp;", "&")
+    """Predefined and numbered entities as what they stand for, in one pass; others stay."""
+    return ENTITY.sub(_entity, text) if "&" in text else text
+
+
+def plain(text: str) -> str:
+    """Without comments, instructions and document types; CDATA as escaped text."""
+    if "<!" not in text and "<?" not in text:
+        return text
+    return NOISE.sub(lambda m: _escape(m[1]) if m[1] is not None else "", text)
 
 
 def clean(text: str) -> str:
-    """Without comments, instructions and document types; CDATA as escaped text, raw-text elements emptied."""
-    text = NOISE.sub(lambda m: _escape(m[1]) if m[1] is not None else "", text)
-    return RAW.sub(lambda m: f"<{m[1]}{m[2]}></{m[1]}>", text)
+    """As plain, raw-text elements emptied, and ampersands that begin no predefined or numbered entity escaped."""
+    return LOOSE.sub("&amp;", RAW.sub(lambda m: f"<{m[1]}{m[2]}></{m[1]}>", plain(text)))
 
 
 def markup(text: str) -> list[Token]:
-    return TAG.findall(text)
+    """The tags of a text, each with the text up to the next one; comments and their like do not part it."""
+    return TAG.findall(plain(text))
 
 
 def json_tokens(text: str, root: str = "$") -> list[Token]:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from nestpath.operators import lex
 from nestpath.operators.grammar import Grammar, from_text
-from nestpath.plans.scratch import ship_package
+from nestpath.plans.scratch import materialize, ship_package
 
 GRAMMARS = {
     "flatrows": "table: row*; row: key part supp line qty price discount tax flag status ship returned? bulk?",
@@ -189,32 +189,42 @@ def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return df.select(F.col("vec_id").alias("doc_id"), F.concat(F.lit("<vec>"), tag("id", F.col("vec_id")), tag("label", F.col("label")), dims, F.lit("</vec>")).alias("payload"))
 
 
-CHUNK_CHARS = 1 << 20
+CHUNK_CHARS, SEQ_BITS = 1 << 20, 16  # chunks of a part are numbered in so many bits
 
 
-def fragment_chunks(fragments: DataFrame, parts: int, chunk_chars: int = CHUNK_CHARS) -> DataFrame:
+def fragment_chunks(fragments: DataFrame, parts: int, chunk_chars: int = CHUNK_CHARS, broken: bool = False) -> DataFrame:
     """(doc_id, chunk_no, text) of one huge document: fragments range-partitioned by their keys and put together.
 
-    Equal fragments may share a key: a payload joins the order so that every run cuts alike.
+    Equal fragments may share a key: a payload joins the order. Written, since range bounds are sampled anew by each
+    run and several phases must see one cut. Chunks end between fragments; ``broken`` ends them at the first tag from ``chunk_chars`` on, inside records.
     """
     keys = [c for c in fragments.columns if c != "payload"]
     ship_package(fragments.sparkSession)
 
     def run(batches):
         part, seq, held, size = TaskContext.get().partitionId(), 0, [], 0
-        row = lambda: pa.RecordBatch.from_arrays([pa.array([0], pa.int64()), pa.array([(part << 16) + seq], pa.int64()), pa.array(["".join(held)])], names=["doc_id", "chunk_no", "text"])
+
+        def row():
+            if seq >> SEQ_BITS:
+                raise ValueError(f"more than {1 << SEQ_BITS} chunks in a part: use more parts or longer chunks")
+            return pa.RecordBatch.from_arrays([pa.array([0], pa.int64()), pa.array([(part << SEQ_BITS) + seq], pa.int64()), pa.array(["".join(held)])], names=["doc_id", "chunk_no", "text"])
+
         for b in batches:
             for x in b.column(0).to_pylist():
+                while broken and size + len(x) > chunk_chars and (cut := x.find("<", max(0, chunk_chars - size))) > 0:
+                    held.append(x[:cut])
+                    yield row()
+                    seq, held, size, x = seq + 1, [], 0, x[cut:]
                 held.append(x)
                 size += len(x)
-                if size >= chunk_chars:
+                if size >= chunk_chars and not broken:
                     yield row()
                     seq, held, size = seq + 1, [], 0
         if held:
             yield row()
 
     ordered = fragments.repartitionByRange(parts, *keys).sortWithinPartitions(*keys, "payload").select("payload")
-    return ordered.mapInArrow(run, "doc_id long, chunk_no long, text string")
+    return materialize(ordered.mapInArrow(run, "doc_id long, chunk_no long, text string"), "chunks")
 
 
 def document_chunks(docs: DataFrame, tags_a_chunk: int) -> DataFrame:

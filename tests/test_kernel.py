@@ -72,7 +72,7 @@ def test_engines_agree(seed):
     edges = {(tags[rng.randint(0, i)], tags[i]) for i in range(1, n)} | {(rng.choice(tags), rng.choice(tags)) for _ in range(rng.randint(0, 4))}
     g = Grammar("t0", frozenset(edges))
     tokens = markup(document(g, "t0", rng))
-    dfa = Dfa([parse(q)[0] for q in generate(g, rng.randint(1, 5), seed, 0.3, 0.2)])
+    dfa = Dfa([parse(q)[0] for q in generate(g, rng.randint(1, 5), seed, 0.3, 0.2, distinct=False)])
     exact = closure(g, dfa)
     want = sorted((o[2], o[3]) for o in run(tokens, 0, dfa, exact, Policy(), known=(START, []))[0].outs)
     cases = {
