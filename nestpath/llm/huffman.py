@@ -117,8 +117,8 @@ def global_counts(tokens: DataFrame, size: int) -> np.ndarray:
     def run(batches):
         seen = np.zeros(size, np.int64)
         for batch in batches:
-            for x in batch.column(0):
-                seen += np.bincount(np.frombuffer(x.as_py(), "<u2"), minlength=size)
+            for x in (b"".join(batch.column(0)[lo : lo + 1024].to_pylist()) for lo in range(0, batch.num_rows, 1024)):
+                seen += np.bincount(np.frombuffer(x, "<u2"), minlength=size)
         used = np.flatnonzero(seen)
         yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(seen[used])], names=["id", "n"])
 

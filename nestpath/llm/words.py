@@ -31,8 +31,21 @@ def _class_of(prefix: str) -> str:
 _SPACE = "\t\n\x0b\x0c\r \x85\xa0"
 _LETTERS, _NUMBERS = _class_of("L"), _class_of("N")
 # Lower-casing has happened before; the dotted capital I leaves U+0307, which no class below but "other" holds.
-SPLIT = re.compile(f"{CONTRACTIONS}|[{_LETTERS}]+|[{_NUMBERS}]|[^{_SPACE}{_LETTERS}{_NUMBERS}]+")
-ODD = re.compile(f"[^\x00-{chr(PLAIN_LIMIT - 1)}]|<\\|")
+SPLIT = re.compile(f"[{_LETTERS}]+|{CONTRACTIONS}|[{_NUMBERS}]|[^{_SPACE}{_LETTERS}{_NUMBERS}]+")
+ODD = re.compile(f"[^\x00-{chr(PLAIN_LIMIT - 1)}]")
+
+
+def is_odd(text: str) -> bool:
+    """Whether a text has characters from PLAIN_LIMIT on or may spell a special token; most are settled without a search."""
+    if "<|" in text:
+        return True
+    if text.isascii():
+        return False
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return ODD.search(text) is not None
+    return False
 
 
 class WordEncoder:
@@ -88,7 +101,7 @@ class WordEncoder:
         return out + self._encode_block(block)
 
     def _encode_block(self, texts: list) -> list[bytes]:
-        split = [None if not t else False if ODD.search(t) else SPLIT.findall(t.lower()) for t in texts]
+        split = [None if not t else False if is_odd(t) else SPLIT.findall(t.lower()) for t in texts]
         new = set().union(*(w for w in split if w)) - self.cache.keys()
         if new and len(self.cache) + len(new) > self.words_kept:
             self.cache.clear()
