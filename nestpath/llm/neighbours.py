@@ -18,6 +18,7 @@ from nestpath.plans.scratch import materialize, ship_package
 
 TABLES, PROBES, SEED = 5, 24, 20250
 SPLIT_ROWS = 20_000
+TIE_DIGITS = 12  # cosines that agree so far are ties: rounding moves them by some 1e-16
 
 
 def hadamard(x: np.ndarray) -> np.ndarray:
@@ -73,6 +74,21 @@ def usable(rows: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return rows.where(F.col("vec_id").isNotNull() & v.isNotNull() & finite & F.exists(v, lambda x: x != 0))
 
 
+def padded(rows: DataFrame, size: int) -> DataFrame:
+    """(vec_id, v) with zeros appended up to a length, which changes no cosine."""
+    return rows.select("vec_id", F.concat("v", F.array_repeat(F.lit(0.0), F.lit(size) - F.size("v"))).alias("v"))
+
+
+def _dealt(rows: DataFrame, sizes: DataFrame, own: str, other: str) -> DataFrame:
+    """Rows of each bucket with the block that they lie in and one copy for each block of the other side.
+
+    sizes: (t, b, own, other) numbers of blocks of the buckets that have several; all others have one.
+    """
+    at = rows.join(F.broadcast(sizes), ["t", "b"], "left")  # a row a bucket, of which there are tables * (2 d) ** levels
+    at = at.withColumn(own, F.pmod(F.xxhash64("id"), F.coalesce(f"n_{own}", F.lit(1)).cast("long")).cast("int"))
+    return at.withColumn(other, F.explode(F.sequence(F.lit(0), F.coalesce(f"n_{other}", F.lit(1)) - 1))).select("t", "b", "s", "u", "id", "v")
+
+
 def classes(rows: DataFrame, keep: int) -> DataFrame:
     """(class_id, v, ids) of each distinct vector: its smallest id and its ``keep`` smallest ids.
 
@@ -100,6 +116,11 @@ def _hashed(rows: DataFrame, id_col: str, levels: int, probes: int, tables: int)
     return out.select("t", F.explode("bs").alias("b"), "id", "v")
 
 
+def cosines(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Cosines row by row, each by sums of one fixed order, whatever else is scored with it."""
+    return (a * b).sum(axis=1) / (np.sqrt((a * a).sum(axis=1)) * np.sqrt((b * b).sum(axis=1)))
+
+
 def _bucket_search(keep: int):
     def search(found, asked):
         import pandas as pd
@@ -115,10 +136,10 @@ def _bucket_search(keep: int):
             score = part @ x.T / (np.linalg.norm(part, axis=1)[:, None] * xn)
             if score.shape[1] > keep:
                 least = np.partition(score, score.shape[1] - keep, axis=1)[:, -keep]
-                rows, cols = np.nonzero(score >= least[:, None] - 1e-12)
+                rows, cols = np.nonzero(score >= least[:, None] - 1e-9)
             else:
                 rows, cols = np.nonzero(np.ones_like(score, bool))
-            parts.append(pd.DataFrame({"q": asked["id"].to_numpy()[lo + rows], "c": found["id"].to_numpy()[cols], "score": score[rows, cols]}))
+            parts.append(pd.DataFrame({"q": asked["id"].to_numpy()[lo + rows], "c": found["id"].to_numpy()[cols], "score": cosines(part[rows], x[cols])}))
         return pd.concat(parts) if parts else none
 
     return search
@@ -127,32 +148,34 @@ def _bucket_search(keep: int):
 def search(rows: DataFrame, queries: DataFrame, k: int = 5, tables: int = TABLES, probes: int = PROBES, levels: int = 1, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
     """(query_id, rank, vec_id, score): the k nearest found for each query row, its own id left out.
 
-    Null, zero and non-finite vectors take no part on either side; ties go to smaller ids; fewer than k other
-    rows give fewer results; an empty side gives none. Vectors must be of one length. A bucket with more than
-    SPLIT_ROWS rows is searched in that many blocks.
+    Null, zero and non-finite vectors take no part on either side; cosines that agree in TIE_DIGITS digits are ties
+    and go to smaller ids; fewer than k other rows give fewer results; an empty side gives none. Shorter vectors
+    count as if zeros followed. A bucket with more than SPLIT_ROWS rows is searched in blocks, it alone.
     """
     ship_package(rows.sparkSession)
     keep = k + 1
-    known = materialize(classes(usable(rows, id_col, vec_col), keep), "vector-classes")
-    asked = usable(queries, id_col, vec_col)
+    rows, asked = usable(rows, id_col, vec_col), usable(queries, id_col, vec_col)
+    size = rows.select(F.size("v").alias("n")).unionAll(asked.select(F.size("v").alias("n"))).agg(F.max("n")).first()[0] or 0
+    asked = padded(asked, size)
+    known = materialize(classes(padded(rows, size), keep), "vector-classes")
     heads = asked.groupBy("v").agg(F.min("vec_id").alias("head"))
     heads = materialize(heads, "vector-queries")
     at, to = _hashed(known, "class_id", levels, 1, tables), _hashed(heads, "head", levels, probes, tables)
-    largest = lambda df: df.groupBy("t", "b").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
-    blocks, query_blocks = (1 + largest(df) // SPLIT_ROWS for df in (at, to))
-    at = at.withColumn("s", F.pmod(F.xxhash64("id"), F.lit(blocks))).withColumn("u", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))))
-    to = to.withColumn("u", F.pmod(F.xxhash64("id"), F.lit(query_blocks)).cast("int")).withColumn("s", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    blocks = lambda df, name: df.groupBy("t", "b").agg((1 + F.floor(F.count("*") / SPLIT_ROWS)).cast("int").alias(name))
+    sizes = blocks(at, "n_s").join(blocks(to, "n_u"), ["t", "b"]).where("n_s > 1 or n_u > 1")
+    at, to = _dealt(at, sizes, "s", "u"), _dealt(to, sizes, "u", "s")
     key = ["t", "b", "s", "u"]
     scored = at.groupBy(*key).cogroup(to.groupBy(*key)).applyInPandas(_bucket_search(keep), "q long, c long, score double")
     scored = scored.groupBy("q", "c").agg(F.max("score").alias("score"))
-    by_query = Window.partitionBy("q").orderBy(F.desc("score"))
+    level = F.round("score", TIE_DIGITS)
+    by_query = Window.partitionBy("q").orderBy(F.desc(level))
     best = scored.withColumn("n", F.rank().over(by_query)).where(F.col("n") <= keep)
     named = best.join(known.select(F.col("class_id").alias("c"), "ids"), "c").select("q", "score", F.explode("ids").alias("vec_id"))
-    few = Window.partitionBy("q").orderBy(F.desc("score"), "vec_id")
+    few = Window.partitionBy("q").orderBy(F.desc(level), "vec_id")
     named = named.withColumn("n", F.row_number().over(few)).where(F.col("n") <= keep).select("q", "score", "vec_id")
     # Back to the rows that ask: equal queries share a list and each leaves itself out.
-    lists = named.groupBy("q").agg(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("far"), "vec_id"))).alias("near"))
+    lists = named.groupBy("q").agg(F.sort_array(F.collect_list(F.struct((-level).alias("far"), "vec_id", "score"))).alias("near"))
     lists = lists.join(heads.withColumnRenamed("head", "q"), "q").select("v", "near")
     out = asked.join(lists, "v").select(F.col("vec_id").alias("query_id"), F.slice(F.filter("near", lambda x: x["vec_id"] != F.col("vec_id")), 1, k).alias("near"))
     out = out.select("query_id", F.posexplode("near").alias("at", "x"))
-    return out.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("x.vec_id").alias("vec_id"), (-F.col("x.far")).alias("score"))
+    return out.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("x.vec_id").alias("vec_id"), F.col("x.score").alias("score"))
