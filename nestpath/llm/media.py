@@ -112,23 +112,29 @@ def features(media: DataFrame) -> DataFrame:
     return media.select("doc_id", "media").mapInArrow(run, "doc_id long, fingerprint array<long>")
 
 
-DIGESTS = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, n_landmarks long"
+STORED = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, fingerprint array<long>"
 
 
-def digests(media: DataFrame) -> DataFrame:
-    """DIGESTS of stored media: the payload as read back, and the fingerprint as entry count and hash."""
+def fingerprints(media: DataFrame) -> DataFrame:
+    """STORED rows of stored media in a written table: the payload as read back, and its time-coded landmarks."""
     ship_package(media.sparkSession)
-    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()]
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.list_(pa.int64())]
 
     def one(doc, n, data):
         body = from_wav(data)
-        marks = fingerprint(body)
-        return doc, n, len(body), hashlib.sha256(body).hexdigest(), zlib.crc32(body[-64:]), len(data), hashlib.sha256(data).hexdigest(), hashlib.sha256(marks.astype("<i8").tobytes()).hexdigest()[:32], len(marks)
+        return doc, n, len(body), hashlib.sha256(body).hexdigest(), zlib.crc32(body[-64:]), len(data), hashlib.sha256(data).hexdigest(), fingerprint(body)
 
     def run(batches):
         for batch in batches:
-            rows = [one(*(c[i].as_py() for c in batch.columns)) for i in range(batch.num_rows)]
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=[x.split()[0] for x in DIGESTS.split(", ")])
+            for lo in range(0, batch.num_rows, 64):
+                rows = [one(*(c[i].as_py() for c in batch.columns)) for i in range(lo, min(lo + 64, batch.num_rows))]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=[x.split()[0] for x in STORED.split(", ")])
+
+    return materialize(media.select("doc_id", "n_bytes", "media").mapInArrow(run, STORED), "fingerprints")
 
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, DIGESTS)
+
+def digests(media: DataFrame) -> DataFrame:
+    """STORED rows read back, with the landmarks' hash as ``feature`` and their number in place of the array."""
+    stored = fingerprints(media)
+    feature = F.substring(F.sha2(F.array_join("fingerprint", " "), 256), 1, 32)
+    return stored.select(*[c for c in stored.columns if c != "fingerprint"], feature.alias("feature"), F.size("fingerprint").cast("long").alias("n_landmarks"))
