@@ -46,11 +46,13 @@ def _winner(key: Column, options: list[tuple[str, float, int]]) -> Column:
 
 
 def shard_of(key: Column, tree: Tree) -> Column:
-    """The shard that a key descends to. A null key hashes as such and so goes to one shard.
+    """The shard that a key descends to. A null key hashes as such and so goes to one shard; no weight gives null.
 
     The winners of all racks stand in an array and the rack's number picks one, and so on up: each draw is one
     term of one expression, which stays small enough to be compiled.
     """
+    if not any(w > 0 for _, w in tree.values()):
+        return F.lit(None).cast("int")
     levels: dict[str, dict[str, list[int]]] = defaultdict(lambda: defaultdict(list))
     for s, ((region, rack), w) in tree.items():
         if w > 0:

@@ -326,13 +326,28 @@ def spans(rows: DataFrame, length: int = LENGTH) -> DataFrame:
     return materialize(same.unionAll(some).groupBy("doc").agg(F.collect_list(F.struct("start", "stop")).alias("spans")), "spans")
 
 
-def _key(id_col: str, text_col: str):
-    """The document's id, or for a null one a negative number from its text."""
-    return F.coalesce(F.col(id_col).cast("long"), F.xxhash64(text_col).bitwiseOR(F.lit(-(1 << 63))))
+SIEVE = 1 << 20
 
 
-def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    return docs.select(_key(id_col, text_col).alias("doc"), F.col(text_col).alias("text"))
+def _keyed(docs: DataFrame, id_col: str, text_col: str, name: str = "doc") -> DataFrame:
+    """docs with a key of each (id, text): the id, or a negative number from both where the id is null or may repeat.
+
+    Whether an id may repeat is told by its class among SIEVE; the classes of those that do, at most SIEVE numbers,
+    are sent to all.
+    """
+    own, other = F.col(id_col).cast("long"), f"{name}_class"
+    sieve = F.pmod(F.xxhash64(own), F.lit(SIEVE)).cast("int")
+    ids = docs.where(own.isNotNull()).groupBy(own.alias("i")).agg(F.count("*").alias("n")).where("n > 1")
+    many = F.broadcast(ids.select(F.pmod(F.xxhash64("i"), F.lit(SIEVE)).cast("int").alias(other)).distinct())
+    marked = F.xxhash64(own, text_col).bitwiseOR(F.lit(-(1 << 63)))
+    return docs.join(many, sieve == F.col(other), "left").withColumn(name, F.when(F.col(other).isNotNull() | own.isNull(), marked).otherwise(own)).drop(other)
+
+
+def _fresh(docs: DataFrame, name: str) -> str:
+    """A column name that docs does not have."""
+    while any(c.lower().startswith(name) for c in docs.columns):
+        name += "_"
+    return name
 
 
 def united(found) -> list[tuple[int, int]]:
@@ -357,16 +372,15 @@ def kept(raw: bytes, runs: list[tuple[int, int]]) -> bytes:
 def _removed(docs: DataFrame, fn, schema: str, length: int, id_col: str, text_col: str) -> DataFrame:
     """fn(text, spans) columns after doc id for every row of docs."""
     ship_package(docs.sparkSession)
-    found = spans(_keyed(docs, id_col, text_col), length)
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), _key(id_col, text_col).alias("doc"), F.col(text_col).alias("text"))
-    return rows.join(found, "doc", "left").select("id", "text", "spans").mapInArrow(fn, schema)
+    rows = _keyed(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), "id", "text")
+    return rows.join(spans(rows.select("doc", "text"), length), "doc", "left").select("id", "text", "spans").mapInArrow(fn, schema)
 
 
 def digests(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every row.
 
-    Null and empty texts have no bytes; texts shorter than ``length`` lose none. An id names one text; rows that
-    repeat it repeat each other. No rows give no rows.
+    Null and empty texts have no bytes; texts shorter than ``length`` lose none. Rows that
+    repeat an id are documents of their own. No rows give no rows.
     """
 
     def run(batches):
@@ -389,7 +403,9 @@ def without_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id
     Other columns stay; ``n_chars``, where there is one, counts the new text. A null text stays null.
     """
     ship_package(docs.sparkSession)
-    found = spans(_keyed(docs, id_col, text_col), length).withColumnsRenamed({"doc": "__doc", "spans": "__spans"})
+    key, marks = _fresh(docs, "suffix_doc"), _fresh(docs, "suffix_spans")
+    rows = _keyed(docs, id_col, text_col, key)
+    found = spans(rows.select(F.col(key).alias("doc"), F.col(text_col).alias("text")), length).withColumnsRenamed({"doc": key, "spans": marks})
 
     @F.pandas_udf("string")
     def cut(texts, all_spans):
@@ -397,7 +413,7 @@ def without_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id
 
         return pd.Series([t if t is None or s is None or not len(s) else kept(t.encode("utf-8"), united(s)).decode("utf-8", "ignore") for t, s in zip(texts, all_spans, strict=True)], dtype=object)
 
-    out = docs.withColumn("__doc", _key(id_col, text_col)).join(found, "__doc", "left").withColumn(text_col, cut(F.col(text_col), F.col("__spans")))
+    out = rows.join(found, key, "left").withColumn(text_col, cut(F.col(text_col), F.col(marks)))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length(text_col).cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)
