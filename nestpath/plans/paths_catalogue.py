@@ -21,7 +21,7 @@ from .scratch import materialize
 
 TAGS_A_CHUNK = 24
 P_TEST = 0.2
-SEEDS, SET_SIZES = (1, 2, 3, 4, 5), (20, 40, 80)
+SEEDS, SET_SIZES = (1, 2), (20, 80)
 COPIES = (2, 4, 8)
 FRAGMENTS = {"trade": B.trade, "catalog": B.catalog, "flatrows": B.flatrows}
 DOCUMENTS = {"pages": B.pages, "library": B.library, "feed": B.feed, "dialogue": B.dialogue, "vectors": B.vectors, "pages_recursive": lambda s, d: B.pages(s, d, "pop_to_match")}
@@ -383,7 +383,7 @@ def speedups(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = chunks(spark, sf_dir, "trade")
     for label, queries in (("ns4", [WORKLOADS["ns4"][1]]), ("20", set_of("trade", 20)), ("200", set_of("trade", 200))):
         took = {}
-        for mode in ("sequential", "enumerate", "pruned", "spec20", "spec80"):
+        for mode in ("sequential", "enumerate", "pruned", "spec20"):
             g = degrade(B.grammar("trade"), int(mode[4:]) / 100, 1) if mode.startswith("spec") else B.grammar("trade")
             engine = PathEngine(queries, g, "speculative" if mode.startswith("spec") else mode)
             began = time.perf_counter()

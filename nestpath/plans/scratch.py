@@ -3,6 +3,9 @@
 The folder is the one that the cluster names in ``spark.checkpoint.dir``; where it is unset (tests, a laptop)
 the session gets one of its own under the system's temporary folder. Spark's commit protocol makes a table
 appear whole or not at all, so a lost executor only costs the tasks that it ran.
+
+A result that has not been read yet may stand on such a table, so operators free only what none of theirs reads any
+more; clear() frees the rest when the caller is done.
 """
 
 from __future__ import annotations
@@ -14,6 +17,9 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+_WRITTEN: dict[str, list[str]] = {}  # paths by application, for clear()
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The shared folder; set for local sessions only when the cluster has named none."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
@@ -26,7 +32,9 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    _WRITTEN.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
 
 
 def materialize(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
@@ -54,6 +62,12 @@ def drop(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def clear(spark: SparkSession) -> None:
+    """Delete every scratch table that this session has written; frames that read one are void then."""
+    for path in _WRITTEN.pop(spark.sparkContext.applicationId, []):
+        drop(spark, path)
+
+
 def ship_package(spark: SparkSession) -> None:
     """Let Python workers of a local session import this package even when PYTHONPATH lacks it."""
     root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))

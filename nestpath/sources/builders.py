@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from nestpath.operators import lex
 from nestpath.operators.grammar import Grammar, from_text
-from nestpath.plans.scratch import materialize, ship_package
+from nestpath.plans.scratch import materialize, release, ship_package
 
 GRAMMARS = {
     "flatrows": "table: row*; row: key part supp line qty price discount tax flag status ship returned? bulk?",
@@ -77,6 +77,15 @@ def _keyed(df: DataFrame, payload: Column, *keys, width: int) -> DataFrame:
     return df.select(*(F.coalesce(c if isinstance(c, Column) else F.lit(c), F.lit(0)).cast("long").alias(f"k{i}") for i, c in enumerate(cols)), payload.alias("payload"))
 
 
+def _pairs(df: DataFrame, opener: Column, closer: str, *keys, width: int) -> DataFrame:
+    """Opener and closer fragments of each row, around all whose keys go on from its own."""
+    rows = df.select(*(k.cast("long").alias(f"k{i}") for i, k in enumerate(keys)), opener.alias("opener"))
+    ends = F.explode(F.array(F.struct(F.lit(-1).cast("long").alias("at"), F.col("opener").alias("payload")), F.struct(F.lit(END).cast("long").alias("at"), F.lit(closer).alias("payload"))))
+    rows = rows.select(*(f"k{i}" for i in range(len(keys))), ends.alias("x"))
+    zeros = [F.lit(0).cast("long").alias(f"k{i}") for i in range(len(keys) + 1, width)]
+    return rows.select(*(f"k{i}" for i in range(len(keys))), F.col("x.at").alias(f"k{len(keys)}"), *zeros, "x.payload")
+
+
 def flatrows(spark: SparkSession, sf_dir: str) -> DataFrame:
     li = _table(spark, sf_dir, "lineitem")
     rows = _keyed(li, F.concat(F.lit("<row>"), _row(), F.lit("</row>")), F.col("l_orderkey"), F.col("l_linenumber"), width=2)
@@ -130,14 +139,10 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     orders = orders.withColumn("o", col("o_orderkey"))
     region = t("region")
     out = _pieces(spark, [(-1, 0, 0, 0, 0, "<world>"), (END, 0, 0, 0, 0, "</world>")], w)
-    out = out.unionAll(_keyed(region, F.concat(F.lit("<region>"), tag("name", col("r_name"))), col("r_regionkey"), -1, width=w))
-    out = out.unionAll(_keyed(region, F.lit("</region>"), col("r_regionkey"), END, width=w))
-    out = out.unionAll(_keyed(nations, F.concat(F.lit("<nation>"), tag("name", col("n_name"))), col("r"), col("n"), -1, width=w))
-    out = out.unionAll(_keyed(nations, F.lit("</nation>"), col("r"), col("n"), END, width=w))
-    out = out.unionAll(_keyed(customers, customer, col("r"), col("n"), col("c"), -1, width=w))
-    out = out.unionAll(_keyed(customers, F.lit("</customer>"), col("r"), col("n"), col("c"), END, width=w))
-    out = out.unionAll(_keyed(orders, order, col("r"), col("n"), col("c"), col("o"), -1, width=w))
-    out = out.unionAll(_keyed(orders, F.lit("</order>"), col("r"), col("n"), col("c"), col("o"), END, width=w))
+    out = out.unionAll(_pairs(region, F.concat(F.lit("<region>"), tag("name", col("r_name"))), "</region>", col("r_regionkey"), width=w))
+    out = out.unionAll(_pairs(nations, F.concat(F.lit("<nation>"), tag("name", col("n_name"))), "</nation>", col("r"), col("n"), width=w))
+    out = out.unionAll(_pairs(customers, customer, "</customer>", col("r"), col("n"), col("c"), width=w))
+    out = out.unionAll(_pairs(orders, order, "</order>", col("r"), col("n"), col("c"), col("o"), width=w))
     return out.unionAll(_keyed(items, item, col("r"), col("n"), col("c"), col("o"), col("l_linenumber"), width=w))
 
 
@@ -223,8 +228,12 @@ def fragment_chunks(fragments: DataFrame, parts: int, chunk_chars: int = CHUNK_C
         if held:
             yield row()
 
+    # Written first: finding range bounds reads the fragments once more, and would run the joins that make them again.
+    fragments = materialize(fragments, "fragments")
     ordered = fragments.repartitionByRange(parts, *keys).sortWithinPartitions(*keys, "payload").select("payload")
-    return materialize(ordered.mapInArrow(run, "doc_id long, chunk_no long, text string"), "chunks")
+    out = materialize(ordered.mapInArrow(run, "doc_id long, chunk_no long, text string"), "chunks")
+    release(fragments)
+    return out
 
 
 def document_chunks(docs: DataFrame, tags_a_chunk: int) -> DataFrame:
