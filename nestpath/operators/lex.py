@@ -50,24 +50,43 @@ def markup(text: str) -> list[Token]:
     return TAG.findall(plain(text))
 
 
+JSON = re.compile(r'[ \t\r\n]*([{}\[\],:]|"(?:[^"\\]|\\.)*"|-?[0-9][0-9.eE+-]*|true|false|null)[ \t\r\n]*', re.S)
+
+
 def json_tokens(text: str, root: str = "$") -> list[Token]:
-    """Keys as tags, an array as one element an item, the whole under root."""
+    """Keys as tags, an array as one element an item, the whole under root; one pass that builds no tree."""
     out: list[Token] = []
-
-    def walk(value, tag):
-        if isinstance(value, list):
-            for x in value:
-                walk(x, tag)
-        elif isinstance(value, dict):
-            out.append(("", tag, "", "", ""))
-            for k, v in value.items():
-                walk(v, k)
-            out.append(("/", tag, "", "", ""))
+    names, at, key, kinds = [root], 0, False, []  # names: what the next value is called, at each depth
+    for m in iter(lambda: JSON.match(text, at), None):
+        t, at = m[1], m.end()
+        if key and t != "}":
+            if t == ":":
+                key = False
+            elif t != ",":
+                names[-1] = json.loads(t)
+            continue
+        if t == "{":
+            out.append(("", names[-1], "", "", ""))
+            kinds.append("{")
+            names.append("")
+            key = True
+        elif t == "[":
+            kinds.append("[")
+            names.append(names[-1])
+        elif t in "}]":
+            if not kinds or kinds.pop() != ("{" if t == "}" else "["):
+                raise ValueError(f"{t} closes nothing")
+            names.pop()
+            if t == "}":
+                out.append(("/", names[-1], "", "", ""))
+            key = False
+        elif t == ",":
+            key = bool(kinds) and kinds[-1] == "{"
         else:
-            out.append(("", tag, "", "", "" if value is None else value if isinstance(value, str) else json.dumps(value)))
-            out.append(("/", tag, "", "", ""))
-
-    walk(json.loads(text), root)
+            value = json.loads(t)
+            out += [("", names[-1], "", "", "" if value is None else value if isinstance(value, str) else json.dumps(value)), ("/", names[-1], "", "", "")]
+    if at != len(text) or kinds:
+        raise ValueError(f"no JSON at {at}")
     return out
 
 

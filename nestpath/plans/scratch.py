@@ -12,11 +12,13 @@ from __future__ import annotations
 
 import os
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+GC_SECONDS, _collected = 3.0, 0.0
 _WRITTEN: dict[str, list[str]] = {}  # paths by application, for clear()
 
 
@@ -42,12 +44,24 @@ def materialize(df: DataFrame, label: str, codec: str = "zstd") -> DataFrame:
     spark = df.sparkSession
     path = fresh_path(spark, label)
     df.write.option("compression", codec).parquet(path)
-    spark._jvm.System.gc()  # shuffles that only this write has read can go now
+    _forget_shuffles(spark)
     out = spark.read.schema(df.schema).parquet(path)
     out.scratch_path = path
     return out
 
 
+def _forget_shuffles(spark: SparkSession) -> None:
+    """Let Spark delete shuffle files that no plan refers to any more.
+
+    It does so when the driver's JVM collects the plans, by itself every half hour; a chain of big exchanges would
+    fill disks before. Asked for at most every GC_SECONDS, and only where the driver's JVM is at hand.
+    """
+    global _collected
+    if time.monotonic() - _collected > GC_SECONDS and getattr(spark, "_jvm", None) is not None:
+        spark._jvm.System.gc()
+        _collected = time.monotonic()
+
+
 def release(*tables: DataFrame) -> None:
     """Delete tables of materialize() that no later frame reads; other frames are left alone."""
     for table in tables:

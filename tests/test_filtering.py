@@ -205,3 +205,15 @@ def random_text(g, rng, tag="t0", depth=0):
     kids = g.children().get(tag, [])
     inner = "".join(random_text(g, rng, rng.choice(kids), depth + 1) for _ in range(rng.randint(0, 3))) if kids and depth < 5 else ""
     return f"<{tag}>{rng.choice(['x', '', 'y'])}{inner}</{tag}>"
+
+
+def test_broken_documents_are_left_out_or_fail(spark):
+    from nestpath.operators.grammar import from_text
+    from nestpath.sources.builders import document_chunks
+
+    docs = spark.createDataFrame([(1, "<r><a>1</a><a>2</a></r>"), (2, "<r><a>1</a></a></r></r>"), (3, "<r><z><a>3</a></z></r>"), (4, None)], "doc_id long, payload string")
+    parts = document_chunks(docs, 2)
+    got = PathEngine(["/r/a"], from_text("r: a"), bad="skip").matches(parts).collect()
+    assert {(r["doc_id"], r["value"]) for r in got if r["doc_id"] != 3} == {(1, "1"), (1, "2")}
+    with pytest.raises(Exception, match="does not follow|fits no state"):
+        PathEngine(["/r/a"], from_text("r: a")).matches(parts).collect()
