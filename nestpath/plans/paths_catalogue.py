@@ -381,7 +381,7 @@ def speedups(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Seconds of each engine on the same written chunks, and over the sequential one: one query, 20 and 200."""
     rows = []
     parts = chunks(spark, sf_dir, "trade")
-    for label, queries in (("ns4", [WORKLOADS["ns4"][1]]), ("20", set_of("trade", 20)), ("200", set_of("trade", 200))):
+    for label, queries in (("ns4", [WORKLOADS["ns4"][1]]), ("20", set_of("trade", 20, P_TEST)), ("200", set_of("trade", 200, P_TEST))):
         took = {}
         for mode in ("sequential", "enumerate", "pruned", "spec20"):
             g = degrade(B.grammar("trade"), int(mode[4:]) / 100, 1) if mode.startswith("spec") else B.grammar("trade")
