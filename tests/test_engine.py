@@ -20,7 +20,7 @@ def db():
     return c
 
 
-@pytest.mark.parametrize("name", ["ns4", "ns4_sequential", "ns4_enumerate", "ns4_spec20", "ns4_prescan", "ns4_bounded", "dp3", "xm2", "xm3_spec40", "xm1_relational", "li3", "library_labelled_learned", "feed_entry_id_dom", "set_trade_20", "feasible_running_example", "udtf_path_matches", "learned_edges_pages", "stream_tumbling", "join_asof"])
+@pytest.mark.parametrize("name", ["ns4", "ns4_sequential", "ns4_enumerate", "ns4_spec20", "ns4_prescan", "ns4_bounded", "dp3", "xm2", "xm3_spec40", "xm1_jvm_fold", "xm3_relational", "dialogue_user_text", "stream_out_of_order_chunks", "li3", "library_labelled_learned", "feed_entry_id_dom", "set_trade_20", "feasible_running_example", "udtf_path_matches", "learned_edges_pages", "stream_tumbling", "join_asof"])
 def test_query_equals_its_sql(spark, db, name):
     import __spark_entry__ as e
 
