@@ -2,7 +2,8 @@
 
 A payload is the text's UTF-8 bytes, zeros appended up to a positive multiple of 64, one byte a sample. The WAV
 column is written to the shared folder and read back with the wave module before anything is computed from it.
-A fingerprint is a sorted array of 64-bit entries: frame number above, (first bin, second bin, frame distance) below.
+A fingerprint is a sorted array of 64-bit entries: frame number above, (frame distance, second bin, first bin) below.
+It is stored as the steps from entry to entry, which repeat from frame to frame and so take little room.
 Frames overlap, so that a passage keeps most of the lower parts wherever it starts; a text of one payload block has
 several frames. Only the places of peaks count: texts of a few bytes whose spectra peak alike can still agree.
 """
@@ -79,10 +80,19 @@ def fingerprint(samples: bytes) -> np.ndarray:
         for rank in range(len(BANDS)):
             a, b = found[:-gap, rank], found[gap:, 0]
             ok = (a > 0) & (b > 0)
-            entries.append(((frames[:-gap] << 24) | (a << 16) | (b << 8) | gap)[ok])
+            entries.append(((frames[:-gap] << 24) | (gap << 16) | (b << 8) | a)[ok])
     return np.sort(np.concatenate(entries)) if entries else np.zeros(0, np.int64)
 
 
+def steps(entries: np.ndarray) -> np.ndarray:
+    return np.diff(entries, prepend=0)
+
+
+def entries(stored: np.ndarray) -> np.ndarray:
+    """The fingerprint that was stored as steps."""
+    return np.cumsum(stored, dtype=np.int64)
+
+
 def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_bytes, media binary) in a written table: the WAV form of every text. Null text: empty, 64 zero bytes."""
     ship_package(docs.sparkSession)
@@ -112,7 +122,7 @@ def features(media: DataFrame) -> DataFrame:
     return media.select("doc_id", "media").mapInArrow(run, "doc_id long, fingerprint array<long>")
 
 
-STORED = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, fingerprint array<long>"
+STORED = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, steps array<long>"
 
 
 def fingerprints(media: DataFrame) -> DataFrame:
@@ -122,7 +132,7 @@ def fingerprints(media: DataFrame) -> DataFrame:
 
     def one(doc, n, data):
         body = from_wav(data)
-        return doc, n, len(body), hashlib.sha256(body).hexdigest(), zlib.crc32(body[-64:]), len(data), hashlib.sha256(data).hexdigest(), fingerprint(body)
+        return doc, n, len(body), hashlib.sha256(body).hexdigest(), zlib.crc32(body[-64:]), len(data), hashlib.sha256(data).hexdigest(), steps(fingerprint(body))
 
     def run(batches):
         for batch in batches:
@@ -134,7 +144,7 @@ def fingerprints(media: DataFrame) -> DataFrame:
 
 
 def digests(media: DataFrame) -> DataFrame:
-    """STORED rows read back, with the landmarks' hash as ``feature`` and their number in place of the array."""
+    """STORED rows read back, with the landmark steps' hash as ``feature`` and their number in place of the array."""
     stored = fingerprints(media)
-    feature = F.substring(F.sha2(F.array_join("fingerprint", " "), 256), 1, 32)
-    return stored.select(*[c for c in stored.columns if c != "fingerprint"], feature.alias("feature"), F.size("fingerprint").cast("long").alias("n_landmarks"))
+    feature = F.substring(F.sha2(F.array_join("steps", " "), 256), 1, 32)
+    return stored.select(*[c for c in stored.columns if c != "steps"], feature.alias("feature"), F.size("steps").cast("long").alias("n_landmarks"))

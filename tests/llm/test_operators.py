@@ -154,6 +154,12 @@ def marks(text):
     return media.fingerprint(media.payload(text))
 
 
+def test_stored_steps_are_the_fingerprint(spark):
+    docs = spark.createDataFrame([(1, BASE), (2, None)], "doc_id long, text string")
+    for r in media.fingerprints(media.store(docs)).collect():
+        assert (media.entries(np.array(r["steps"], np.int64)) == media.fingerprint(media.payload(BASE if r["doc_id"] == 1 else None))).all()
+
+
 def test_short_texts_have_their_own_fingerprints():
     own = random.Random(3)
     texts = {" ".join(own.choice(WORDS) for _ in range(n)) for n in range(4, 24)}
