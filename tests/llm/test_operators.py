@@ -346,3 +346,18 @@ def test_pipeline_stages_agree_with_their_operators(spark):
     sizes = {r["doc_id"]: r["n_bytes"] - r["n_removed"] for r in suffixes.digests(docs).collect()}
     assert cut.columns == docs.columns and cut.count() == docs.count()
     assert all(0 <= sizes[r["doc_id"]] - len(r["text"].encode()) <= 24 for r in cut.collect())
+
+
+def test_huffman_pieces_join_without_a_seam():
+    """Codes counted up one by one, and bits packed over several pieces, whose seams fall inside words."""
+    r = np.random.default_rng(3)
+    lengths = huffman.code_lengths(r.zipf(1.2, 49408).clip(0, 10**8))
+    codes, code, last = huffman.canonical_codes(lengths), 0, 0
+    for s in sorted(np.flatnonzero(lengths), key=lambda s: (lengths[s], s)):
+        code, last = code << int(lengths[s]) - last, int(lengths[s])
+        assert int(codes[s]) == code
+        code += 1
+    ids = r.integers(0, 49408, 3 * 128 * huffman.BLOCK + 77).astype("<u2")
+    bits, at = huffman.pack(ids, lengths, codes)
+    assert len(at) == -(-len(ids) // huffman.BLOCK) and (np.diff(at) > 0).all()
+    assert (huffman.unpack(bits, at, len(ids), huffman.decode_table(lengths, codes)) == ids).all()
