@@ -361,3 +361,29 @@ def test_huffman_pieces_join_without_a_seam():
     bits, at = huffman.pack(ids, lengths, codes)
     assert len(at) == -(-len(ids) // huffman.BLOCK) and (np.diff(at) > 0).all()
     assert (huffman.unpack(bits, at, len(ids), huffman.decode_table(lengths, codes)) == ids).all()
+
+
+def test_words_are_cut_and_known_in_arrays(library):
+    """Cuts as the regular expression makes them, words around the key's length, and no word learned twice in half a million."""
+    from nestpath.llm import words
+
+    r = np.random.default_rng(5)
+    parts = ["'s", "'ll", "'", "''", "'re", "'r", " ", "\n", "\x85", "7", "½", "é", "ß", "İ", "Ⱥ", "\0", "!", "<", "x", "abc", "abcdefghijklmn", "é" * 7, "'T", "\x1c"]
+    texts = ["".join(r.choice(parts, r.integers(1, 30))) for _ in range(3000)] + ["", None, " ", *("y" * k + "\0" * j for k in range(1, 20) for j in range(3))]
+    for t in texts:
+        if t and "Ⱥ" not in t:
+            raw = t.lower().encode() + b"\n" * 3
+            assert [raw[i:j].decode() for i, j in zip(*words.cuts(np.frombuffer(raw, np.uint8)), strict=True)] == words.SPLIT.findall(t.lower())
+    want = [ids_of(library, t) for t in texts]
+    for kept in (words.WORDS_KEPT, 100):
+        enc = WordEncoder(VOCAB, words_kept=kept)
+        for _ in range(2):
+            assert [np.frombuffer(x, "<u2").tolist() for x in enc.encode_many(texts)] == want
+    enc, asked = WordEncoder(VOCAB), []
+    enc._library_ids = lambda texts: [asked.extend(t.split(" ") for t in texts) or np.repeat(np.flatnonzero(enc.ends_word)[:1], t.count(" ") + 1).astype("<u2").tobytes() for t in texts]
+    letters = np.frombuffer(b"abcdefghijklmnopqrstuvwxyz", "S1")
+    many = ["".join(w) for w in letters[np.arange(500_000)[:, None] // 26 ** np.arange(4) % 26].astype(str)]
+    many = [w + w[:1] * (i // 26**4) for i, w in enumerate(many)]
+    for _ in range(2):
+        assert sum(len(x) for x in enc.encode_many([" ".join(many[k : k + 1000]) for k in range(0, len(many), 1000)])) == 2 * len(many)
+    assert sum(map(len, asked)) == len(set(many))
